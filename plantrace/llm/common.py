@@ -42,3 +42,36 @@ def drop_stored(df: DataFrame) -> None:
         if "/plantrace-" in path:
             p = spark._jvm.org.apache.hadoop.fs.Path(path)
             p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def map_texts(df: DataFrame, text: str, compute, new: str, keep: list[str] | None = None, make=None) -> DataFrame:
+    """df's columns `keep` (all if None) and the columns of the DDL `new`.
+
+    compute(texts) gets a list of whole texts (None for null), a few hundred at a
+    time, and returns one list or array for each new column. With make, a task
+    first calls make() and compute gets what it returned as first argument.
+    """
+    from pyspark.sql.types import StructField, StructType
+
+    names = list(dict.fromkeys(keep if keep is not None else df.columns))
+    sent = df.select(*[df[c] for c in names], df[text].alias("_whole_text"))
+    added = StructType.fromDDL(new)
+    kept = StructType([StructField(f.name, f.dataType, True) for f in sent.schema if f.name in names and f.name != "_whole_text"])
+    schema = StructType(kept.fields + added.fields)
+
+    def run(batches):
+        import pyarrow as pa
+        from pyspark.sql.pandas.types import to_arrow_schema
+
+        to = to_arrow_schema(schema)
+        made = make() if make is not None else None
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                texts = part.column(part.num_columns - 1).to_pylist()
+                out = compute(texts) if make is None else compute(made, texts)
+                columns = [part.column(i).cast(to.field(i).type) for i in range(len(names))]
+                columns += [pa.array(v, to.field(len(names) + i).type) for i, v in enumerate(out)]
+                yield pa.RecordBatch.from_arrays(columns, schema=to)
+
+    return sent.mapInArrow(run, schema)

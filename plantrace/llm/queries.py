@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from plantrace.llm import sharding
+from plantrace.llm import bpe, sharding
 
 QUERIES = {
     "op7_jump_shards": sharding.op7,
+    "op9_merge_automaton": bpe.op9,
 }
 ORACLES: dict[str, str] = {}
