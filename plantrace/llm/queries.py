@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, sharding, simhash
+from plantrace.llm import bpe, decontaminate, sharding, simhash
 
 QUERIES = {
+    "op1_prefix_windows": decontaminate.op1,
     "op5_covering_simhash": simhash.op5,
     "op7_jump_shards": sharding.op7,
     "op9_merge_automaton": bpe.op9,
