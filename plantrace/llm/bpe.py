@@ -39,6 +39,8 @@ NEWER = """
 # Lower case of letters that Python does not know yet; each range moves by the same distance.
 LOWER = "3A3>3C3 1C89>1C8A A7CB>264 A7CC>A7CD A7CE>A7CF A7D2>A7D3 A7D4>A7D5 A7DA>A7DB A7DC>19B 10D50-10D65>10D70 16EA0-16EB8>16EBB"
 
+INNER, FINAL = -1, -2
+BEYOND = 0x180  # the first character after the Latin blocks
 _BUILT: dict[str, Tokenizer] = {}
 
 
@@ -69,12 +71,15 @@ class Automaton:
             if self.rank[z] < 0:
                 self.left[z], self.right[z], self.rank[z] = x, y, rank
         self.arcs: dict[int, bool] = {}
+        self.most_arcs = 1_000_000
 
     def arc(self, u: int, t: int) -> bool:
         """Whether the state after token u has an arc for t."""
         key = u << 32 | t
         known = self.arcs.get(key)
         if known is None:
+            if len(self.arcs) >= self.most_arcs:
+                self.arcs.clear()
             known = self.arcs[key] = self._derive(u, t)
         return known
 
@@ -101,7 +106,7 @@ class Automaton:
 class Tokenizer:
     """The normaliser, splitter, automaton and decoder of a word-level BPE file (tokenizers' JSON)."""
 
-    def __init__(self, content: str, most_words: int = 150_000):
+    def __init__(self, content: str, most_words: int = 300_000):
         import regex
 
         spec = json.loads(content)
@@ -111,17 +116,19 @@ class Tokenizer:
         of = {c: b for b, c in enumerate(symbols)}
         self.special = {x["content"]: x["id"] for x in spec["added_tokens"]}
         self.labels = {i: t for t, i in (vocab | self.special).items()}
-        self.inner: dict[bytes, int] = {}
-        self.final: dict[bytes, int] = {}
+        self.spelled: dict = {}  # a trie over bytes; INNER and FINAL lead to the token
         for t, i in vocab.items():
             if t in self.special:
                 continue
             body = t.removesuffix(end)
-            (self.final if t.endswith(end) and body else self.inner)[bytes(of[c] for c in body)] = i
-        self.longest = max(map(len, [*self.inner, *self.final]))
+            node = self.spelled
+            for c in body:
+                node = node.setdefault(of[c], {})
+            node[FINAL if t.endswith(end) and body else INNER] = i
         pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
         self.automaton = Automaton([(vocab[a], vocab[b], vocab[a + b]) for a, b in pairs], max(self.labels) + 1)
         split = next(x for x in spec["pre_tokenizer"]["pretokenizers"] if x["type"] == "Split")["pattern"]["Regex"]
+        source = split
         newer = "".join("-".join(rf"\U{int(c, 16):08x}" for c in x.split("-")) for x in NEWER.split())
         for kind in ("L", "N"):
             split = split.replace(rf"[\p{{{kind}}}]", rf"[\p{{{kind}}}--[{newer}]]")
@@ -129,32 +136,63 @@ class Tokenizer:
         self.lower = lower_table()
         self.unlike = re.compile("[" + "".join(map(chr, self.lower)) + "]").search
         self.words = regex.compile(split, regex.V1).findall
+        # the same pattern as plain sets for texts without characters beyond the Latin ones
+        plain = {kind: "".join(f"\\u{c:04x}" for c in range(BEYOND) if regex.match(kind, chr(c))) for kind in (r"\p{L}", r"\p{N}", r"\s")}
+        latin = source
+        for kind, chars in plain.items():
+            latin = latin.replace(kind, chars)
+        self.latin_words = re.compile(latin).findall
+        self.beyond = re.compile(f"[{chr(BEYOND)}-\U0010ffff]").search
         self.parts = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")").split if self.special else lambda s: [s]
         self.known: dict[str, tuple[int, str, str]] = {}
         self.most_words = most_words
 
+    def matches(self, word: bytes, start: int) -> list[tuple[int, int]]:
+        """(token, end) of all tokens that spell the word from `start` on, shortest first."""
+        node, found, n = self.spelled, [], len(word)
+        for end in range(start, n):
+            node = node.get(word[end])
+            if node is None:
+                break
+            t = node.get(FINAL if end + 1 == n else INNER)
+            if t is not None:
+                found.append((t, end + 1))
+        return found
+
     def encode_word(self, word: bytes) -> list[int]:
-        """The labels of the one accepted path that spells the word."""
-        n, inner, arc = len(word), self.inner, self.automaton.arc
-        last, length = [-1] * (n + 1), [0] * (n + 1)
-        for i in range(1, n + 1):
-            tokens = self.final if i == n else inner
-            for j in range(max(0, i - self.longest), i):
-                t = tokens.get(word[j:i])
-                if t is not None and (j == 0 or last[j] >= 0 and arc(last[j], t)):
-                    last[i], length[i] = t, i - j
-                    break
-        path = []
-        while n:
-            path.append(last[n])
-            n -= length[n]
-        return path[::-1]
+        """The labels of the one accepted path that spells the word.
+
+        The path to a place in the word is unique, so a place from which no arcs
+        lead to the end is left for good."""
+        arcs, arc, n = self.automaton.arcs, self.automaton.arc, len(word)
+        path: list[int] = []
+        open_, places, dead = [self.matches(word, 0)], [0], set()
+        while True:
+            tries = open_[-1]
+            while tries:
+                t, end = tries.pop()
+                if end in dead:
+                    continue
+                if path:
+                    ok = arcs.get(path[-1] << 32 | t)
+                    if not (arc(path[-1], t) if ok is None else ok):
+                        continue
+                path.append(t)
+                if end == n:
+                    return path
+                open_.append(self.matches(word, end))
+                places.append(end)
+                break
+            else:
+                open_.pop()
+                dead.add(places.pop())
+                path.pop()
 
     def split(self, text: str) -> list[str]:
         text = text if unicodedata.is_normalized("NFC", text) else unicodedata.normalize("NFC", text)
-        if not text.isascii() and self.unlike(text):
-            text = text.translate(self.lower)
-        return self.words(text.lower())
+        if not text.isascii() and self.beyond(text):
+            return self.words((text.translate(self.lower) if self.unlike(text) else text).lower())
+        return self.latin_words(text.lower())
 
     def _learn(self, word: str) -> tuple[int, str, str]:
         ids = self.encode_word(word.encode())
