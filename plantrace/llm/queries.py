@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, decontaminate, sharding, simhash
+from plantrace.llm import bpe, decontaminate, quality, sharding, simhash
 
 QUERIES = {
     "op1_prefix_windows": decontaminate.op1,
+    "op3_isolation_forest": quality.op3,
     "op5_covering_simhash": simhash.op5,
     "op7_jump_shards": sharding.op7,
     "op9_merge_automaton": bpe.op9,
