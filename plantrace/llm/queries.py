@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, decontaminate, quality, sharding, simhash
+from plantrace.llm import bpe, decontaminate, quality, sharding, simhash, toxicity
 
 QUERIES = {
     "op1_prefix_windows": decontaminate.op1,
+    "op2_classifier_chain": toxicity.op2,
     "op3_isolation_forest": quality.op3,
     "op5_covering_simhash": simhash.op5,
     "op7_jump_shards": sharding.op7,
