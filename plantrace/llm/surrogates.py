@@ -8,7 +8,7 @@ the format of each mention. A surrogate follows from a secret key and the normal
 form by SHA-256 and keeps type and format: e-mails keep length, punctuation, top
 level and share surrogate domains; telephone numbers keep country code and
 layout; card numbers keep issuer digit and pass the check digit
-(numbers that fail it are no cards and stay); names keep
+(numbers that fail it, or that no issuer has, are no cards and stay); names keep
 title, script (Latin, Cyrillic or Greek), number of parts and the gender that the
 title tells, first and last names being replaced each on its own.
 
@@ -30,6 +30,8 @@ from plantrace.llm.common import drop_stored, stored, table
 MALE = ["Mr", "Herr", "Monsieur", "Señor", "Sr", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία"]
 SECRETS = r"(?i:password|passwd|pwd|secret|token|api[_-]?key)"
+# First digits and lengths of card numbers
+ISSUERS = r"^(?:4\d{12}(?:\d{3}){0,2}|5[1-5]\d{14}|2[2-7]\d{14}|3[47]\d{13}|6(?:011|5\d\d|2\d\d)\d{12,15})$"
 BYTE = r"(?:25[0-5]|2[0-4]\d|1?\d?\d)"
 PATTERN = "|".join([
     r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]{1,64}+@(?:[\p{L}\p{N}-]{1,63}\.){1,8}\p{L}{2,24}(?![\p{L}\p{N}])",
@@ -76,8 +78,8 @@ def kind(e: Column) -> Column:
 
 
 def passes(digits: Column) -> Column:
-    """Whether the last digit is the check digit of those before it."""
-    return F.substr(digits, F.length(digits), F.lit(1)) == check_digit(F.substr(digits, F.lit(1), F.length(digits) - 1))
+    """Whether an issuer has such numbers and the last digit is the check digit of those before it."""
+    return digits.rlike(ISSUERS) & (F.substr(digits, F.length(digits), F.lit(1)) == check_digit(F.substr(digits, F.lit(1), F.length(digits) - 1)))
 
 
 def names(e: Column) -> Column:
