@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, decontaminate, quality, sharding, simhash, surrogates, toxicity
+from plantrace.llm import bpe, decontaminate, quality, quotes, sharding, simhash, surrogates, toxicity
 
 QUERIES = {
     "op1_prefix_windows": decontaminate.op1,
@@ -11,6 +11,7 @@ QUERIES = {
     "op5_covering_simhash": simhash.op5,
     "op7_jump_shards": sharding.op7,
     "op10_surrogates": surrogates.op10,
+    "op8_quotation_links": quotes.op8,
     "op9_merge_automaton": bpe.op9,
 }
 ORACLES: dict[str, str] = {}
