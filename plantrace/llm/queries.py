@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, decontaminate, quality, quotes, sharding, simhash, surrogates, toxicity
+from plantrace.llm import bpe, decontaminate, quality, quotes, sharding, simhash, substrings, surrogates, toxicity
 
 QUERIES = {
     "op1_prefix_windows": decontaminate.op1,
     "op2_classifier_chain": toxicity.op2,
     "op3_isolation_forest": quality.op3,
     "op5_covering_simhash": simhash.op5,
+    "op6_debruijn_spans": substrings.op6,
     "op7_jump_shards": sharding.op7,
     "op10_surrogates": surrogates.op10,
     "op8_quotation_links": quotes.op8,
     "op9_merge_automaton": bpe.op9,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op6_debruijn_spans": substrings.OP6_SQL}
