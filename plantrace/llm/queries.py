@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from plantrace.llm import bpe, decontaminate, quality, quotes, sharding, simhash, substrings, surrogates, toxicity
+from plantrace.llm import bpe, decontaminate, gru, quality, quotes, sharding, simhash, substrings, surrogates, toxicity
 
 QUERIES = {
     "op1_prefix_windows": decontaminate.op1,
     "op2_classifier_chain": toxicity.op2,
     "op3_isolation_forest": quality.op3,
+    "op4_gru_scores": gru.op4,
     "op5_covering_simhash": simhash.op5,
     "op6_debruijn_spans": substrings.op6,
     "op7_jump_shards": sharding.op7,
