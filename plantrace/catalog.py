@@ -1,4 +1,6 @@
 """Registry of the engine's own queries and their SQL."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from plantrace.workloads import encoded
+
+QUERIES: dict = dict(encoded.QUERIES)
+ORACLES: dict = dict(encoded.ORACLES)
