@@ -1,7 +1,7 @@
 """Repeated substrings of documents by a partitioned de Bruijn graph of words.
 
 Every window of `size` (13) words is an edge of the graph. Edges go to partitions
-by their minimiser, the least hash of the runs of 5 words in the window: equal
+by their minimiser, the least hash of the runs of 4 words in the window: equal
 windows have equal minimisers, and neighbours mostly share one, so a row carries
 a path of several edges. Each partition finds the first document (least doc_id)
 of every edge; an edge of an earlier document is repeated. Within a task's chunk
@@ -13,7 +13,7 @@ A repeated path doesn't branch as long as the next edge of the document follows
 the next edge of the same source: such neighbours, which lie on one diagonal of
 (document, source) coordinates, are compacted to one span in Spark, by documents.
 
-Edges compare by 64 bits of minimiser and 48 bits of window hash; spans() with
+Edges compare by 48 bits of minimiser and 48 bits of window hash; spans() with
 verify=True joins the texts of both coordinates and keeps only spans whose words
 are equal. Null texts have no words. Rows with null doc_id are no source and
 lose nothing; rows that share a doc_id are one document.
@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from plantrace.llm.common import map_texts, table
 
-SIZE, SEED_WORDS = 13, 5
+SIZE, SEED_WORDS = 13, 4
 CHUNK = 1_000_000  # words that a task compares beforehand
 TAG = 1 << 32  # a position holds 16 bits of the text's hash above the word's number
 
@@ -86,7 +86,7 @@ def chunk_rows(docs: list[tuple[int, int, list[bytes]]], size: int) -> dict:
     n = len(windows)
     at = np.flatnonzero((starts + lengths)[of[:n]] - np.arange(n) >= size)  # first words of whole windows
     w = windows[at]
-    seed = least(runs(word, SEED_WORDS), size - SEED_WORDS + 1)[at] if n else w
+    seed = least(runs(word, SEED_WORDS), size - SEED_WORDS + 1)[at] >> np.uint64(16) if n else w
     of = of[at]
     doc, base = np.array([d for d, *_ in docs], np.int64)[of], np.array([t * TAG for _, t, _ in docs], np.int64)[of]
     pos = base + at - starts[of]
@@ -107,35 +107,59 @@ def chunk_rows(docs: list[tuple[int, int, list[bytes]]], size: int) -> dict:
     return out
 
 
-PATHS = "seed bigint, doc bigint, pos bigint, n int, source_doc bigint, source_pos bigint, windows binary"
 SPANS = "doc bigint, pos bigint, n int, source_doc bigint, source_pos bigint"
+HEADER = np.dtype([("doc", ">u8"), ("word", ">u4"), ("tag", ">u2")])  # sorts by document and place; the windows' hashes follow
+SPAN = np.dtype([("doc", "<i8"), ("pos", "<i8"), ("n", "<i4"), ("source_doc", "<i8"), ("source_pos", "<i8")])
+SIGN = np.uint64(1 << 63)
+
+
+def binaries(parts: np.ndarray, bounds: np.ndarray):
+    import pyarrow as pa
+
+    return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer(bounds.astype(np.int32).tobytes()), pa.py_buffer(parts.tobytes())])
+
+
+def packed_paths(c: dict, s: slice):
+    """Minimisers and payloads (HEADER and 6 bytes for each window) of some of the paths to send."""
+    sent, n = c["sent"][s], c["n_sent"][s]
+    sizes = HEADER.itemsize + 6 * n
+    bounds = np.r_[0, np.cumsum(sizes)]
+    out = np.empty(bounds[-1], np.uint8)
+    head = np.empty(len(sent), HEADER)
+    pos = c["pos"][sent]
+    head["doc"], head["word"], head["tag"] = c["doc"][sent].view(np.uint64) ^ SIGN, pos % TAG, pos // TAG
+    is_head = np.zeros(len(out), bool)
+    at = (bounds[:-1, None] + np.arange(HEADER.itemsize)).ravel()
+    is_head[at] = True
+    out[at] = head.view(np.uint8)
+    which = np.repeat(sent, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    out[~is_head] = np.ascontiguousarray(c["w"][which].view(np.uint8).reshape(-1, 8)[:, :6]).ravel()
+    return c["seed"][sent], binaries(out, bounds)
+
+
+def packed_spans(c: dict, s: slice):
+    """Negative keys and payloads (SPAN) of some of the spans with a source in the chunk."""
+    kept = c["kept"][s]
+    rows = np.empty(len(kept), SPAN)
+    from_ = c["source"][kept]
+    rows["doc"], rows["pos"], rows["n"], rows["source_doc"], rows["source_pos"] = c["doc"][kept], c["pos"][kept], c["n_kept"][s], c["doc"][from_], c["pos"][from_]
+    key = mix(c["doc"][kept].view(np.uint64), c["pos"][kept].view(np.uint64)) >> np.uint64(16)
+    return -1 - key.view(np.int64), binaries(rows.view(np.uint8), np.arange(len(rows) + 1) * SPAN.itemsize)
 
 
 def paths(docs: DataFrame, size: int) -> DataFrame:
-    """Paths of one minimiser with their windows' hashes, and (with windows null) spans with a source in the same chunk."""
+    """(seed, path): paths of one minimiser with their windows' hashes, and (seed negative) spans with a source in the same chunk."""
 
     def run(batches):
         import pyarrow as pa
 
         def rows(docs):
             c = chunk_rows(docs, size)
-            sent, kept = c["sent"], c["kept"]
-            which = np.repeat(sent, c["n_sent"]) + np.arange(c["n_sent"].sum()) - np.repeat(np.cumsum(c["n_sent"]) - c["n_sent"], c["n_sent"])
-            data = np.ascontiguousarray(c["w"][which].view(np.uint8).reshape(-1, 8)[:, :6]).tobytes()
-            bounds = np.r_[0, np.cumsum(c["n_sent"]) * 6].astype(np.int32)
-            step = 20_000
-            for i in range(0, len(sent), step):
-                s = sent[i : i + step]
-                m, b = len(s), bounds[i : i + step + 1]
-                null = pa.nulls(m, pa.int64())
-                blob = pa.Array.from_buffers(pa.binary(), m, [None, pa.py_buffer((b - b[0]).astype(np.int32).tobytes()), pa.py_buffer(data[b[0] : b[-1]])])
-                yield [pa.array(c["seed"][s]), pa.array(c["doc"][s]), pa.array(c["pos"][s]), pa.array(c["n_sent"][i : i + step].astype(np.int32)), null, null, blob]
-            for i in range(0, len(kept), step):
-                k = kept[i : i + step]
-                from_ = c["source"][k]
-                yield [pa.array(c["doc"][k] * 31 + c["pos"][k]), pa.array(c["doc"][k]), pa.array(c["pos"][k]), pa.array(c["n_kept"][i : i + step].astype(np.int32)), pa.array(c["doc"][from_]), pa.array(c["pos"][from_]), pa.nulls(len(k), pa.binary())]
-
-        names = ["seed", "doc", "pos", "n", "source_doc", "source_pos", "windows"]
+            for pack, total in ((packed_paths, len(c["sent"])), (packed_spans, len(c["kept"]))):
+                for i in range(0, total, 20_000):
+                    seed, path = pack(c, slice(i, i + 20_000))
+                    yield pa.RecordBatch.from_arrays([pa.array(seed), path], ["seed", "path"])
+
         held, total = [], 0
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
@@ -147,14 +171,20 @@ def paths(docs: DataFrame, size: int) -> DataFrame:
                     held.append((doc, tag, words))
                     total += len(words)
                     if total >= CHUNK:
-                        for r in rows(held):
-                            yield pa.RecordBatch.from_arrays(r, names)
+                        yield from rows(held)
                         held, total = [], 0
         if held:
-            for r in rows(held):
-                yield pa.RecordBatch.from_arrays(r, names)
+            yield from rows(held)
+
+    return docs.mapInArrow(run, "seed bigint, path binary")
+
 
-    return docs.mapInArrow(run, PATHS)
+def unpacked(column) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of a binary array, and where each value starts (and the last ends)."""
+    _, bounds, data = column.buffers()
+    bounds = np.frombuffer(bounds, np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
+    data = np.frombuffer(data, np.uint8)[bounds[0] : bounds[-1]] if data is not None else np.zeros(0, np.uint8)
+    return data, bounds - bounds[0]
 
 
 class Partition:
@@ -170,7 +200,6 @@ class Partition:
         place = pos[row] + np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
         group = np.r_[0, np.cumsum(seed[1:] != seed[:-1])]
         g, d = group[row], doc[row]
-        open_ = group == group[-1]
         if self.seed is not None and self.seed == seed[0]:
             # known edges of the open group stand before all of the batch
             m = len(self.w)
@@ -186,7 +215,6 @@ class Partition:
         last = last[g[last] == g[-1]]
         self.seed = seed[-1]
         self.w, self.doc, self.pos = w[last], d[last], place[last]
-        assert open_[-1]
         again = d[source] < d
         again[:m] = False
         i = np.flatnonzero(again)
@@ -201,7 +229,7 @@ class Partition:
 def repeated(docs: DataFrame, size: int = SIZE, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc, pos, n, source_doc, source_pos): n windows from pos on stand in the earlier source_doc from source_pos on."""
     sent = docs.select(F.col(key).cast("long").alias("doc"), F.pmod(F.xxhash64(text), F.lit(1 << 16)).alias("tag"), F.col(text).alias("text"))
-    dealt = paths(sent, size).repartition("seed").sortWithinPartitions("seed", "doc", "pos")
+    dealt = paths(sent, size).repartition("seed").sortWithinPartitions("seed", "path")
 
     def run(batches):
         import pyarrow as pa
@@ -209,20 +237,23 @@ def repeated(docs: DataFrame, size: int = SIZE, key: str = "doc_id", text: str =
         names = ["doc", "pos", "n", "source_doc", "source_pos"]
         state = Partition()
         for batch in batches:
-            blob = batch.column(6)
-            local = np.asarray(blob.is_null())
-            if local.any():
-                rows = batch.filter(pa.array(local))
-                yield pa.RecordBatch.from_arrays([rows.column(i) for i in range(1, 6)], names)
-                batch = batch.filter(pa.array(~local))
-                blob = batch.column(6)
+            split = int((batch.column(0).to_numpy() < 0).sum())
+            if split:
+                rows = unpacked(batch.column(1).slice(0, split))[0].view(SPAN)
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(rows[x])) for x in names], names)
+            batch = batch.slice(split)
             if not batch.num_rows:
                 continue
-            seed, doc, pos, n = (batch.column(i).to_numpy() for i in range(4))
-            data = np.frombuffer(b"".join(blob.to_pylist()), np.uint8).reshape(-1, 6)
-            w = np.zeros((len(data), 8), np.uint8)
-            w[:, :6] = data
-            found = state.take(seed, doc, pos, n.astype(np.int64), w.view(np.uint64).ravel())
+            data, bounds = unpacked(batch.column(1))
+            is_head = np.zeros(len(data), bool)
+            is_head[(bounds[:-1, None] + np.arange(HEADER.itemsize)).ravel()] = True
+            head = data[is_head].view(HEADER)
+            doc = (head["doc"].astype(np.uint64) ^ SIGN).view(np.int64)
+            pos = head["tag"].astype(np.int64) * TAG + head["word"].astype(np.int64)
+            edges = data[~is_head].reshape(-1, 6)
+            w = np.zeros((len(edges), 8), np.uint8)
+            w[:, :6] = edges
+            found = state.take(batch.column(0).to_numpy(), doc, pos, (np.diff(bounds) - HEADER.itemsize) // 6, w.view(np.uint64).ravel())
             if found is not None:
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], names)
 
