@@ -84,27 +84,36 @@ def link(messages: DataFrame, conversation: str = "conv_id", turn: str = "turn",
     lines = parsed(F.col(text))
     base = messages.select(*columns, F.struct(F.col(conversation)).alias("_c"), F.col(turn).alias("_t"), lines.alias("_lines"))
     base = base.select(*columns, "_c", "_t", own_text(F.col("_lines")).alias("reply"), F.coalesce(passages(F.col("_lines")), F.array().cast("array<struct<level:int,text:string>>")).alias("_quotes"))
-    timed = base.where("_t is not null")
-    fragments = F.array_distinct(F.filter(F.concat(F.array(plain(F.col("reply"))), F.transform(F.split("reply", r"\n\s*\n"), plain), F.transform(F.split("reply", "\n"), plain)), lambda x: x != ""))
-    have = timed.where("reply is not null").select("_c", "_t", F.explode(fragments).alias("norm")).select("_c", "_t", F.xxhash64("norm").alias("hash"), F.sha2("norm", 256).alias("norm"))
+    tried = stored(attempts(base))
+    turns = stored(messages.select(F.struct(F.col(conversation)).alias("_c"), F.col(turn).alias("_t")).where("_t is not null").distinct())
+    previous = latest_before(turns, turns, ["_c"], "_t")
+    if tried.isEmpty():  # nobody quotes
+        linked = previous.select("*", F.lit(None).cast(turns.schema["_t"].dataType).alias("_to"), F.lit(0).cast("long").alias("n_linked"))
+    else:
+        linked = previous.join(parents(base, tried), ["_c", "_t"], "left")
+    edges = stored(linked.select("_c", "_t", F.coalesce("_to", "before").alias("parent_turn"), F.when(F.col("_to").isNotNull(), "quote").when(F.col("before").isNotNull(), "previous").alias("linked_by"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked")))
+    known = edges.join(ordered(turns), ["_c", "_t"]).join(depths(edges.select("_c", "_t", "parent_turn")), ["_c", "_t"])
+    out = base.join(known, ["_c", "_t"], "left")
+    return out.select(*columns, "reply", F.size("_quotes").cast("long").alias("n_quotes"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"), "parent_turn", "linked_by", "reply_depth", "reply_order")
+
+
+def attempts(base: DataFrame) -> DataFrame:
+    """(_c, _t, place, level, rank, hash, norm) of each passage: rank 0 is the whole passage, 1 its longest line."""
     longest = lambda q: F.array_max(F.transform(F.split(q.text, "\n"), lambda x: F.struct(F.length(plain(x)).alias("n"), plain(x).alias("x")))).x
-    quoted = timed.select("_c", "_t", F.posexplode("_quotes").alias("place", "q"))
-    # rank 0: the whole passage; 1: its longest line
-    tried = quoted.select("_c", "_t", "place", F.col("q.level").alias("level"), F.posexplode(F.array(plain(F.col("q.text")), longest(F.col("q")))).alias("rank", "norm"))
-    tried = tried.select("_c", "_t", "place", "level", "rank", F.xxhash64("norm").alias("hash"), F.sha2("norm", 256).alias("norm")).distinct()
+    quoted = base.where("_t is not null and size(_quotes) > 0").select("_c", "_t", F.posexplode("_quotes").alias("place", "q"))
+    norms = quoted.select("_c", "_t", "place", F.col("q.level").alias("level"), F.posexplode(F.array(plain(F.col("q.text")), longest(F.col("q")))).alias("rank", "norm"))
+    return norms.select("_c", "_t", "place", "level", "rank", F.xxhash64("norm").alias("hash"), F.sha2("norm", 256).alias("norm")).distinct()
+
+
+def parents(base: DataFrame, tried: DataFrame) -> DataFrame:
+    """(_c, _t, _to, n_linked) of the messages of which a passage is found in an earlier one."""
     keys = ["_c", "hash", "norm"]
+    fragments = F.array_distinct(F.filter(F.concat(F.array(plain(F.col("reply"))), F.transform(F.split("reply", r"\n\s*\n"), plain), F.transform(F.split("reply", "\n"), plain)), lambda x: x != ""))
+    have = base.where("_t is not null and reply is not null").select("_c", "_t", F.explode(fragments).alias("norm")).select("_c", "_t", F.xxhash64("norm").alias("hash"), F.sha2("norm", 256).alias("norm"))
+    have = stored(have.join(tried.select(*keys).distinct(), keys, "left_semi"))  # what somebody quotes
     found = latest_before(tried, have, keys, "_t").where("before is not null")
     best = tried.join(found, [*keys, "_t"]).groupBy("_c", "_t", "place", "level").agg(F.min(F.struct("rank", "before")).alias("b"))
-    parents = best.groupBy("_c", "_t").agg(F.min(F.struct("level", "place", F.col("b.before").alias("to"))).alias("p"), F.count("*").alias("n_linked"))
-    previous = latest_before(timed, timed, ["_c"], "_t")
-    edges = previous.join(parents.select("_c", "_t", F.col("p.to").alias("_to"), "n_linked"), ["_c", "_t"], "left")
-    edges = edges.select("_c", "_t", F.coalesce("_to", "before").alias("parent_turn"), F.when(F.col("_to").isNotNull(), "quote").when(F.col("before").isNotNull(), "previous").alias("linked_by"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"))
-    edges = stored(edges)
-    placed = ordered(edges.select("_c", "_t"))
-    deep = depths(edges.select("_c", "_t", "parent_turn"))
-    known = edges.join(placed, ["_c", "_t"]).join(deep, ["_c", "_t"])
-    out = base.join(known, ["_c", "_t"], "left")
-    return out.select(*columns, "reply", F.size("_quotes").cast("long").alias("n_quotes"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"), "parent_turn", "linked_by", "reply_depth", "reply_order")
+    return best.groupBy("_c", "_t").agg(F.min(F.struct("level", "place", F.col("b.before").alias("to"))).alias("p"), F.count("*").alias("n_linked")).select("_c", "_t", F.col("p.to").alias("_to"), "n_linked")
 
 
 def ordered(rows: DataFrame) -> DataFrame:
