@@ -1,6 +1,6 @@
 """Registry of the engine's own queries and their SQL."""
 
-from plantrace.workloads import encoded
+from plantrace.workloads import encoded, star
 
-QUERIES: dict = dict(encoded.QUERIES)
-ORACLES: dict = dict(encoded.ORACLES)
+QUERIES: dict = encoded.QUERIES | star.QUERIES
+ORACLES: dict = encoded.ORACLES | star.ORACLES
