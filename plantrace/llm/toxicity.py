@@ -17,13 +17,11 @@ or has no document, are ignored. Without rows of both labels nothing is toxic.
 
 from __future__ import annotations
 
-from collections import Counter
-
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import map_texts, table
+from plantrace.llm.common import map_texts, stored, table
 from plantrace.llm.decontaminate import words
 
 CATEGORIES = ["abusive", "dense", "toxic"]
@@ -84,26 +82,18 @@ class Chain:
 
 
 class Model:
-    """Vocabulary, chain and decision threshold, from (distinct words, toxic) rows."""
+    """Vocabulary, chain and decision threshold. vocabulary: (word, rows of toxic
+    texts, rows of others that have it); rows: (numbers of its words, toxic)."""
 
-    def __init__(self, rows: list[tuple[list[bytes], int]]):
+    def __init__(self, vocabulary: list[tuple[bytes, int, int]], rows: list[tuple[list[int], int]]):
+        self.number = {w: i for i, (w, _, _) in enumerate(vocabulary)}
         y = np.array([t for _, t in rows], np.float32)
-        bad, good = Counter(), Counter()
-        for found, t in rows:
-            (bad if t else good).update(found)
         n1, n0 = max(float(y.sum()), 1), max(float((1 - y).sum()), 1)
-        part = {}  # standard deviations between the shares of either label's rows
-        for w in bad | good:
-            if bad[w] + good[w] >= max(4, 0.002 * len(rows)):
-                share = (bad[w] + good[w] + 1) / (n1 + n0 + 2)
-                part[w] = abs(bad[w] / n1 - good[w] / n0) / np.sqrt(share * (1 - share) * (1 / n1 + 1 / n0))
-        chosen = [w for w in sorted(part, key=lambda w: (-part[w], w))[:MOST_WORDS] if part[w] > LEAST_Z]
-        self.number = {w: i for i, w in enumerate(chosen)}
-        telling = {w for w in chosen if bad[w] / n1 > 0.01 and bad[w] / n1 > 10 * (good[w] + 0.5) / n0}
-        x = np.zeros((len(rows), len(chosen)), np.float32)
+        telling = {i for i, (_, bad, good) in enumerate(vocabulary) if bad / n1 > 0.01 and bad / n1 > 10 * (good + 0.5) / n0}
+        x = np.zeros((len(rows), len(vocabulary)), np.float32)
         for i, (found, _) in enumerate(rows):
-            x[i, [self.number[w] for w in found if w in self.number]] = 1
-        uses = np.array([len(telling & set(found)) for found, _ in rows])
+            x[i, found] = 1
+        uses = np.array([len(telling.intersection(found)) for found, _ in rows])
         typical = np.median(uses[(y > 0) & (uses > 0)]) if ((y > 0) & (uses > 0)).any() else 1
         labels = np.stack([y * (uses > 0), y * (uses >= max(2, typical)), y], axis=1).astype(np.float32)
         self.chain = Chain(x, labels)
@@ -128,11 +118,21 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
         part = known.where(F.col("_toxic") == t).orderBy(F.xxhash64("_key"), "_key").limit(most_rows)
         sample = part if sample is None else sample.union(part)
     found = docs.join(F.broadcast(sample), docs[key] == sample["_key"]).select(F.col(text).alias("t"), "_key", "_toxic")
-    distinct = map_texts(found, "t", lambda texts: [[sorted(set(words(t))) for t in texts]], "w array<binary>", ["_key", "_toxic"])
-    rows = sorted((r["_key"], r["_toxic"], [bytes(x) for x in r.w]) for r in distinct.collect())
-    if len({t for _, t, _ in rows}) < 2:
+    distinct = stored(map_texts(found, "t", lambda texts: [[sorted(set(words(t))) for t in texts]], "w array<binary>", ["_key", "_toxic"]))
+    sizes = {r["_toxic"]: r["count"] for r in distinct.groupBy("_toxic").count().collect()}
+    n1, n0 = sizes.get(1, 0), sizes.get(0, 0)
+    if not n1 or not n0:
         return None
-    return Model([(w, t) for _, t, w in rows])
+    # standard deviations between the shares of either label's rows
+    counts = distinct.select("_toxic", F.explode("w").alias("w")).groupBy("w").agg(F.sum("_toxic").alias("bad"), F.sum(1 - F.col("_toxic")).alias("good"))
+    share = (F.col("bad") + F.col("good") + 1) / (n1 + n0 + 2)
+    z = F.abs(F.col("bad") / n1 - F.col("good") / n0) / F.sqrt(share * (1 - share) * (1 / n1 + 1 / n0))
+    chosen = counts.where(F.col("bad") + F.col("good") >= max(4, 0.002 * (n1 + n0))).withColumn("z", z).where(F.col("z") > LEAST_Z)
+    vocabulary = [(bytes(r.w), r.bad, r.good) for r in chosen.orderBy(F.desc("z"), "w").limit(MOST_WORDS).collect()]
+    number = {w: i for i, (w, _, _) in enumerate(vocabulary)}
+    numbered = map_texts(distinct, "w", lambda rows: [[[number[bytes(w)] for w in r if bytes(w) in number] for r in rows]], "found array<int>", ["_key", "_toxic"])
+    rows = sorted((r["_key"], r["_toxic"], r.found) for r in numbered.collect())
+    return Model(vocabulary, [(f, t) for _, t, f in rows])
 
 
 def score(docs: DataFrame, model: Model | None, keep: list[str], text: str = "text") -> DataFrame:
