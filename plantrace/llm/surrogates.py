@@ -50,10 +50,14 @@ SYLLABLES = {
 }
 
 
-def pick(choices: str | list[str], number: Column) -> Column:
-    """The choice with that number, modulo their count."""
-    n = F.pmod(number, F.lit(len(choices))).cast("int")
-    return F.substr(F.lit(choices), n + 1, F.lit(1)) if isinstance(choices, str) else F.element_at(F.array(*map(F.lit, choices)), n + 1)
+def let(value: Column, f) -> Column:
+    """f of a value that is computed once: plans stay small and rows cheap."""
+    return F.element_at(F.transform(F.array(value), f), 1)
+
+
+def pick(choices: Column, number: Column) -> Column:
+    """The element of an array with that number, modulo its size."""
+    return F.element_at(choices, (F.pmod(number, F.size(choices)) + 1).cast("int"))
 
 
 def entities(text: Column) -> Column:
@@ -65,16 +69,19 @@ def entities(text: Column) -> Column:
 
 
 def kind(e: Column) -> Column:
-    return (
-        F.when(e.contains("@"), "email")
-        .when(e.rlike(r"^AKIA[0-9A-Z]{16}$"), "key")
-        .when(e.rlike(rf"^{SECRETS} ?[=:]"), "secret")
-        .when(e.rlike(r"^\p{L}"), "name")
-        .when(e.rlike(r"^\d+\.\d+\.\d+\.\d+$"), "ip")
-        .when(e.rlike(r"^[+(]") | (F.length(F.regexp_replace(e, r"\D", "")) < 13), "phone")
-        .when(passes(F.regexp_replace(e, r"\D", "")), "card")
-        .otherwise("number")
-    )
+    def of(digits):
+        return (
+            F.when(e.contains("@"), "email")
+            .when(e.rlike(r"^AKIA[0-9A-Z]{16}$"), "key")
+            .when(e.rlike(rf"^{SECRETS} ?[=:]"), "secret")
+            .when(e.rlike(r"^\p{L}"), "name")
+            .when(e.rlike(r"^\d+\.\d+\.\d+\.\d+$"), "ip")
+            .when(e.rlike(r"^[+(]") | (F.length(digits) < 13), "phone")
+            .when(passes(digits), "card")
+            .otherwise("number")
+        )
+
+    return let(F.regexp_replace(e, r"\D", ""), of)
 
 
 def passes(digits: Column) -> Column:
@@ -88,24 +95,28 @@ def names(e: Column) -> Column:
 
 
 def parts(e: Column) -> Column:
-    """(kind, normal form) of what an entity mentions: two for a first and a last name."""
-    code = F.regexp_extract(e, r"^\+\d{1,3}(?=[ .(-])|^\+\d", 0)
-    digits = F.regexp_replace(F.substr(e, F.length(code) + 1, F.length(e)), r"\D", "")
+    """(kind, normal form) of what an entity mentions: two for a first and a last name, none for a mere number."""
     part = lambda k, n: F.struct(k.alias("kind"), n.alias("norm"))
-    first = F.when(e.rlike(rf"^(?:{'|'.join(MALE)})\.? "), "male").otherwise("female")
-    last = part(F.lit("surname"), F.lower(F.element_at(names(e), -1)))
-    k = kind(e)
-    return (
-        F.when(k == "number", F.array().cast("array<struct<kind:string,norm:string>>"))
-        .when(k == "email", F.array(part(k, F.lower(e))))
-        .when(k == "key", F.array(part(k, e)))
-        .when(k == "secret", F.array(part(k, F.regexp_replace(e, r"^[^=:]*[=:] ?[\"']?", ""))))
-        .when(k == "ip", F.array(part(k, e)))
-        .when(k == "phone", F.array(part(k, F.concat(code, F.lit("|"), digits))))
-        .when(k == "card", F.array(part(k, F.regexp_replace(e, r"\D", ""))))
-        .when(F.size(names(e)) > 1, F.array(part(first, F.lower(names(e)[0])), last))
-        .otherwise(F.array(last))
-    )
+    one = lambda k, n: F.array(part(k, n))
+
+    def named(words):
+        first = F.when(e.rlike(rf"^(?:{'|'.join(MALE)})\.? "), "male").otherwise("female")
+        return F.concat(F.when(F.size(words) > 1, one(first, F.lower(words[0]))).otherwise(F.array().cast("array<struct<kind:string,norm:string>>")), one(F.lit("surname"), F.lower(F.element_at(words, -1))))
+
+    def numbered(k):
+        code = F.regexp_extract(e, r"^\+\d{1,3}(?=[ .(-])|^\+\d", 0)
+        return let(code, lambda c: one(k, F.concat(c, F.lit("|"), F.regexp_replace(F.substr(e, F.length(c) + 1, F.length(e)), r"\D", ""))))
+
+    def of(k):
+        plain = F.when(k == "email", F.lower(e)).when(k == "secret", F.regexp_replace(e, r"^[^=:]*[=:] ?[\"']?", "")).when(k == "card", F.regexp_replace(e, r"\D", "")).otherwise(e)
+        return (
+            F.when(k == "number", F.array().cast("array<struct<kind:string,norm:string>>"))
+            .when(k == "name", let(names(e), named))
+            .when(k == "phone", numbered(k))
+            .otherwise(one(k, plain))
+        )
+
+    return let(kind(e), of)
 
 
 def swapped(s: Column, seed: Column, hexadecimal: Column | None = None) -> Column:
@@ -113,17 +124,19 @@ def swapped(s: Column, seed: Column, hexadecimal: Column | None = None) -> Colum
     hexadecimal = F.lit(False) if hexadecimal is None else hexadecimal
 
     def one(i):
-        c, n = F.substr(s, i, F.lit(1)), F.xxhash64(seed, i)
-        return (
-            F.when(hexadecimal & c.rlike("[0-9a-f]"), pick("0123456789abcdef", n))
-            .when(c.rlike("[0-9]"), pick("0123456789", n))
-            .when(c.rlike("[a-z]"), pick("abcdefghijklmnopqrstuvwxyz", n))
-            .when(c.rlike("[A-Z]"), pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ", n))
-            .when(c.rlike(r"\p{IsCyrillic}"), pick("абвгдежзиклмнопрстуфхцчшэюя", n))
-            .when(c.rlike(r"\p{IsGreek}"), pick("αβγδεζηθικλμνξοπρστυφχψω", n))
-            .when(c.rlike(r"\p{L}"), pick("àáâäèéêëìíîïñòóôöùúûü", n))
-            .otherwise(c)
-        )
+        def of(c):
+            return (
+                F.when(hexadecimal & c.rlike("[0-9a-f]"), "0123456789abcdef")
+                .when(c.rlike("[0-9]"), "0123456789")
+                .when(c.rlike("[a-z]"), "abcdefghijklmnopqrstuvwxyz")
+                .when(c.rlike("[A-Z]"), "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+                .when(c.rlike(r"\p{IsCyrillic}"), "абвгдежзиклмнопрстуфхцчшэюя")
+                .when(c.rlike(r"\p{IsGreek}"), "αβγδεζηθικλμνξοπρστυφχψω")
+                .when(c.rlike(r"\p{L}"), "àáâäèéêëìíîïñòóôöùúûü")
+                .otherwise(c)
+            )
+
+        return let(of(F.substr(s, i, F.lit(1))), lambda chars: F.substr(chars, (F.pmod(F.xxhash64(seed, i), F.length(chars)) + 1).cast("int"), F.lit(1)))
 
     return F.when(F.length(s) > 0, F.array_join(F.transform(F.sequence(F.lit(1), F.greatest(F.length(s), F.lit(1))), one), "")).otherwise("")
 
@@ -140,51 +153,71 @@ def check_digit(body: Column) -> Column:
     return ((10 - F.aggregate(F.sequence(F.lit(1), n), F.lit(0), add) % 10) % 10).cast("string")
 
 
+def pool(norm: Column, which: int) -> Column:
+    """The syllables of one sort, of the script of norm."""
+    of = {s: F.split(F.lit(x[which]), " ") for s, x in SYLLABLES.items()}
+    return F.when(norm.rlike(r"\p{IsCyrillic}"), of["Cyrillic"]).when(norm.rlike(r"\p{IsGreek}"), of["Greek"]).otherwise(of["Latin"])
+
+
 def surrogate(k: Column, norm: Column, attempt: Column, key: str) -> Column:
     """The normal form of the surrogate of (kind, normal form)."""
-    seed = F.sha2(F.concat_ws("\0", F.lit(key), k, norm, attempt.cast("string")), 256)
-    local, domain = F.substring_index(norm, "@", 1), F.substring_index(norm, "@", -1)
-    top = F.concat(F.lit("."), F.substring_index(domain, ".", -1))
-    host = F.substr(domain, F.lit(1), F.length(domain) - F.length(top))
-    shared = F.sha2(F.concat_ws("\0", F.lit(key), F.lit("domain"), domain), 256)
-    body = F.concat(F.substr(norm, F.lit(1), F.lit(1)), swapped(F.substr(norm, F.lit(2), F.length(norm) - 2), seed))
-    script = F.when(norm.rlike(r"\p{IsCyrillic}"), "Cyrillic").when(norm.rlike(r"\p{IsGreek}"), "Greek").otherwise("Latin")
-    name = F.lit("")
-    for s, (begin, middle, last, male, female) in SYLLABLES.items():
-        end = F.when(k == "male", pick(male.split(), F.xxhash64(seed, F.lit(3)))).when(k == "female", pick(female.split(), F.xxhash64(seed, F.lit(3)))).otherwise(pick(last.split(), F.xxhash64(seed, F.lit(3))))
-        more = F.when(attempt > 0, pick(begin.split(), F.xxhash64(seed, F.lit(4)))).otherwise("")  # more names after a collision
-        more = F.when(attempt > 8, F.concat(more, pick(begin.split(), F.xxhash64(seed, F.lit(5))), pick(middle.split(), F.xxhash64(seed, F.lit(6))))).otherwise(more)
-        name = F.when(script == s, F.concat(pick(begin.split(), F.xxhash64(seed, F.lit(1))), pick(middle.split(), F.xxhash64(seed, F.lit(2))), more, end)).otherwise(name)
-    return (
-        F.when(k == "email", F.concat(swapped(local, seed), F.lit("@"), swapped(host, shared), top))
-        .when(k == "key", F.concat(F.lit("AKIA"), F.array_join(F.transform(F.sequence(F.lit(1), F.lit(16)), lambda i: pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", F.xxhash64(seed, i))), "")))
-        .when(k == "secret", swapped(norm, seed, norm.rlike("^[0-9a-f]+$")))
-        .when(k == "ip", F.concat_ws(".", *[(1 + F.pmod(F.xxhash64(seed, F.lit(i)), F.lit(254))).cast("string") for i in range(4)]))
-        .when(k == "phone", F.concat(F.substring_index(norm, "|", 1), F.lit("|"), swapped(F.substring_index(norm, "|", -1), seed)))
-        .when(k == "card", F.concat(body, check_digit(body)))
-        .otherwise(name)
-    )
-
-
-def written(e: Column, k: Column, new: Column) -> Column:
+    hashed = lambda *of: F.sha2(F.concat_ws("\0", F.lit(key), *of), 256)
+
+    def email(seed):
+        def of(domain):
+            top = F.concat(F.lit("."), F.substring_index(domain, ".", -1))
+            host = F.substr(domain, F.lit(1), F.length(domain) - F.length(top))
+            return F.concat(swapped(F.substring_index(norm, "@", 1), seed), F.lit("@"), let(hashed(F.lit("domain"), domain), lambda shared: swapped(host, shared)), top)
+
+        return let(F.substring_index(norm, "@", -1), of)
+
+    def name(seed):
+        n = lambda i: F.xxhash64(seed, F.lit(i))
+        end = F.when(k == "male", pool(norm, 3)).when(k == "female", pool(norm, 4)).otherwise(pool(norm, 2))
+        more = F.when(attempt > 0, pick(pool(norm, 0), n(4))).otherwise("")  # longer names after a collision
+        much = F.when(attempt > 8, F.concat(pick(pool(norm, 0), n(5)), pick(pool(norm, 1), n(6)))).otherwise("")
+        return F.concat(pick(pool(norm, 0), n(1)), pick(pool(norm, 1), n(2)), more, much, pick(end, n(3)))
+
+    def of(seed):
+        letters = F.split(F.lit("A B C D E F G H I J K L M N O P Q R S T U V W X Y Z 2 3 4 5 6 7"), " ")
+        card = F.concat(F.substr(norm, F.lit(1), F.lit(1)), swapped(F.substr(norm, F.lit(2), F.length(norm) - 2), seed))
+        return (
+            F.when(k == "email", email(seed))
+            .when(k == "key", F.concat(F.lit("AKIA"), F.array_join(F.transform(F.sequence(F.lit(1), F.lit(16)), lambda i: pick(letters, F.xxhash64(seed, i))), "")))
+            .when(k == "secret", swapped(norm, seed, norm.rlike("^[0-9a-f]+$")))
+            .when(k == "ip", F.array_join(F.transform(F.sequence(F.lit(1), F.lit(4)), lambda i: (1 + F.pmod(F.xxhash64(seed, i), F.lit(254))).cast("string")), "."))
+            .when(k == "phone", F.concat(F.substring_index(norm, "|", 1), F.lit("|"), swapped(F.substring_index(norm, "|", -1), seed)))
+            .when(k == "card", let(card, lambda body: F.concat(body, check_digit(body))))
+            .otherwise(name(seed))
+        )
+
+    return let(hashed(k, norm, attempt.cast("string")), of)
+
+
+def written(e: Column, new: Column) -> Column:
     """Surrogates (an array of normal forms) in the format of the entity e."""
     s = F.get(new, F.lit(0))
     place = F.sequence(F.lit(1), F.length(e))
-    cased = lambda c, to: F.when(c.rlike(r"\p{Lu}"), F.upper(to)).otherwise(to)
-    like = F.array_join(F.transform(place, lambda i: cased(F.substr(e, i, F.lit(1)), F.substr(s, i, F.lit(1)))), "")
-    digits = F.regexp_replace(s, r"\D", "")
+    at = lambda x, i: F.substr(x, i, F.lit(1))
+    like = F.array_join(F.transform(place, lambda i: F.when(at(e, i).rlike(r"\p{Lu}"), F.upper(at(s, i))).otherwise(at(s, i))), "")
     before = lambda i: F.length(F.regexp_replace(F.substr(e, F.lit(1), i), r"\D", ""))
-    numbers = F.array_join(F.transform(place, lambda i: F.when(F.substr(e, i, F.lit(1)).rlike(r"\d"), F.substr(digits, before(i), F.lit(1))).otherwise(F.substr(e, i, F.lit(1)))), "")
-    title = F.regexp_extract(e, r"^\p{L}+\.? ", 0)
-    between = F.regexp_extract(F.substr(e, F.length(title) + 1, F.length(e)), "[ -]", 0)
-    return (
-        F.when(k == "number", e)
-        .when(k == "email", like)
-        .when(k.isin("phone", "card"), numbers)
-        .when(k == "secret", F.concat(F.substr(e, F.lit(1), F.length(e) - F.length(s)), s))
-        .when(k == "name", F.concat(title, F.initcap(s), F.when(F.size(new) > 1, F.concat(between, F.initcap(new[1]))).otherwise("")))
-        .otherwise(s)
-    )
+    numbers = let(F.regexp_replace(s, r"\D", ""), lambda digits: F.array_join(F.transform(place, lambda i: F.when(at(e, i).rlike(r"\d"), at(digits, before(i))).otherwise(at(e, i))), ""))
+
+    def name(title):
+        between = F.regexp_extract(F.substr(e, F.length(title) + 1, F.length(e)), "[ -]", 0)
+        return F.concat(title, F.initcap(s), F.when(F.size(new) > 1, F.concat(between, F.initcap(new[1]))).otherwise(""))
+
+    def of(k):
+        return (
+            F.when(k == "number", e)
+            .when(k == "email", like)
+            .when(k.isin("phone", "card"), numbers)
+            .when(k == "secret", F.concat(F.substr(e, F.lit(1), F.length(e) - F.length(s)), s))
+            .when(k == "name", let(F.regexp_extract(e, r"^\p{L}+\.? ", 0), name))
+            .otherwise(s)
+        )
+
+    return let(kind(e), of)
 
 
 def attempts(docs: DataFrame, key: str, text: str = "text", most_rounds: int = 200) -> DataFrame:
@@ -192,12 +225,13 @@ def attempts(docs: DataFrame, key: str, text: str = "text", most_rounds: int = 2
     found = docs.select(F.explode(entities(F.col(text))).alias("e")).distinct().select(F.explode(parts(F.col("e"))).alias("p")).select("p.*").distinct()
     now = stored(found.withColumn("attempt", F.lit(0)))
     for _ in range(most_rounds):
-        tried = now.withColumn("s", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"), key))
+        tried = stored(now.withColumn("s", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"), key)))
         # the first of those with one surrogate has it, unless it is a real thing's
         claimed = tried.groupBy("kind", "s").agg(F.min(F.struct("attempt", "norm")).alias("first"), F.count("*").alias("n")).where("n > 1").select("kind", "s", F.col("first.norm").alias("first"))
         losers = tried.join(claimed, ["kind", "s"]).where("norm <> first").select("kind", "norm")
         real = now.select("kind", F.col("norm").alias("s"))
         losers = stored(losers.union(tried.join(real, ["kind", "s"]).select("kind", "norm")).distinct().withColumn("again", F.lit(1)))
+        drop_stored(tried)
         if losers.isEmpty():
             drop_stored(losers)
             return now.where("attempt > 0")
@@ -222,7 +256,7 @@ def replace(docs: DataFrame, key: str, text: str = "text", count: str | None = N
         maps = where.groupBy("_digest").agg(F.map_from_entries(F.collect_list(F.struct(join(F.col("kind"), F.col("norm")), "attempt"))).alias("_attempts"))
         out = out.withColumn("_digest", digest).join(maps, "_digest", "left")
         attempt = lambda p: F.coalesce(F.try_element_at(F.col("_attempts"), join(p.kind, p.norm)), F.lit(0))
-    new = F.transform("_found", lambda e: written(e, kind(e), F.transform(parts(e), lambda p: surrogate(p.kind, p.norm, attempt(p), key))))
+    new = F.transform("_found", lambda e: let(F.transform(parts(e), lambda p: surrogate(p.kind, p.norm, attempt(p), key)), lambda s: written(e, s)))
     pieces = F.split(F.col(text), PATTERN, -1)
     whole = F.array_join(F.zip_with(pieces, F.concat(new, F.array(F.lit(""))), lambda a, b: F.concat(a, b)), "")
     out = out.withColumn(text, F.when(F.size("_found") > 0, whole).otherwise(F.col(text)))
