@@ -13,7 +13,7 @@ lanes, and the tasks' parameters are averaged by tokens in Spark; the first roun
 gives the tasks of the second a common start. Scoring carries the state through
 whole documents.
 
-Only the most frequent `head` words go to the workers (a fixed bound). Counts of
+Only the most frequent words go to the workers, at most `head` (a fixed bound). Counts of
 other words meet the documents in a join by word.
 
 Null and empty texts consist of the end alone. A null key belongs to the training
@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from plantrace.llm.common import stored, table
 
-HEAD, CLASSES, SINGLE, HIDDEN, WINDOW, LANES = 50_000, 48, 20, 16, 16, 512
+HEAD, CLASSES, SINGLE, HIDDEN, WINDOW, LANES = 150_000, 48, 20, 16, 16, 512
 END = 0  # the class of the end of a text
 CHUNK = 4_000_000  # tokens that a task packs at once
 
@@ -293,8 +293,16 @@ def fit(train_docs: DataFrame, part: str, text: str = "text", head: int = HEAD)
     counts = stored(count_words(train_docs, text))
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     ends = train_docs.count()
-    top = counts.orderBy(F.desc("c"), "word").limit(head).collect()
-    vocabulary = Vocabulary([(bytes(r.word), r.c) for r in top], total + ends, distinct + (ends > 0), ends)
+    # the largest counts, down to a step of their size at which at most `head` words remain
+    step = F.floor(F.log2("c") * 16)
+    sizes, least, held = counts.groupBy(step.alias("s")).count().orderBy(F.desc("s")).collect(), None, 0
+    for r in sizes:
+        held += r["count"]
+        if held > head or r.s < 1:  # words seen once stand for those not seen at all
+            break
+        least = r.s
+    top = counts.where(step >= least).collect() if least is not None else []
+    vocabulary = Vocabulary(sorted(((bytes(r.word), r.c) for r in top), key=lambda x: (-x[1], x[0])), total + ends, distinct + (ends > 0), ends)
     p = start(vocabulary.prior)
     p = fit_round(train_docs.where(F.col(part) == 0), vocabulary, p, 0.02, text)
     p = fit_round(train_docs.where(F.col(part) != 0), vocabulary, p, 0.005, text)
@@ -315,6 +323,7 @@ def score(docs: DataFrame, model: Model, keep: list[str], text: str = "text") ->
 
         vocabulary, p = sent.value
         n = len(vocabulary.number)
+        names = [*keys, "_digest", "word", "m", "n_tokens", "n_known", "base", "score"]
 
         def read(words):
             ids = vocabulary.read(words)
@@ -323,29 +332,21 @@ def score(docs: DataFrame, model: Model, keep: list[str], text: str = "text") ->
         for held in chunks(batches, read, CHUNK):
             docs = [vocabulary.classes[ids] for _, ids, _ in held]
             logp = log_probability(p, docs)
-            out = [[] for _ in range(len(keys) + 7)]
-
-            def flush():
-                arrays = [pa.array(v, t) for v, t in zip(out, types, strict=True)]
-                for v in out:
-                    v.clear()
-                return pa.RecordBatch.from_arrays(arrays, names)
-
-            names = [*keys, "_digest", "word", "m", "n_tokens", "n_known", "base", "score"]
-            types = [*arrow_types, pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
-            for i, (key, ids, rare) in enumerate(held):
-                known = ids < n
-                base = float(vocabulary.base[ids].sum())
-                inside = float(vocabulary.inside[ids].sum())
-                row = (*key, b" " + str(key[-1]).encode(), 0, len(ids), int(known.sum()) + (vocabulary.ends > 0), base, float(logp[i]) + inside)
-                for v, x in zip(out, row, strict=True):
-                    v.append(x)
-                for w, m in rare.items():
-                    for v, x in zip(out, (*key, w, m, 0, 0, 0.0, 0.0), strict=True):
-                        v.append(x)
-                if len(out[0]) > 20_000:
-                    yield flush()
-            yield flush()
+            ids = np.concatenate([i for _, i, _ in held])
+            starts = np.cumsum([0, *[len(i) for _, i, _ in held[:-1]]])
+            add = lambda v: np.add.reduceat(v[ids].astype(np.float64), starts)
+            known, base, total = np.add.reduceat((ids < n).astype(np.int64), starts) + (vocabulary.ends > 0), add(vocabulary.base), add(vocabulary.inside) + logp
+            own = [pa.array(v, t) for v, t in zip(zip(*[k for k, *_ in held], strict=True), [*arrow_types, pa.int64()], strict=True)]
+            zero = lambda m: [pa.array(np.zeros(m, np.int64))] * 2 + [pa.array(np.zeros(m))] * 2
+            none = pa.array([b" " + str(k[-1]).encode() for k, *_ in held], pa.binary())
+            yield pa.RecordBatch.from_arrays([*own, none, pa.array(np.zeros(len(held), np.int64)), pa.array([len(i) for _, i, _ in held], pa.int64()), pa.array(known), pa.array(base), pa.array(total)], names)
+            words, times, of = [], [], np.repeat(np.arange(len(held)), [len(r) for *_, r in held])
+            for *_, rare in held:
+                words += rare.keys()
+                times += rare.values()
+            for i in range(0, len(words), 50_000):
+                doc = pa.array(of[i : i + 50_000])
+                yield pa.RecordBatch.from_arrays([*[c.take(doc) for c in own], pa.array(words[i : i + 50_000], pa.binary()), pa.array(times[i : i + 50_000], pa.int64()), *zero(len(doc))], names)
 
     from pyspark.sql.pandas.types import to_arrow_schema
 
