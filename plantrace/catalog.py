@@ -1,6 +1,7 @@
 """Registry of the engine's own queries and their SQL."""
 
 from plantrace.workloads import encoded, star
+from plantrace.workloads import study as _study  # noqa: F401  registers its queries
 
 QUERIES: dict = encoded.QUERIES | star.QUERIES
 ORACLES: dict = encoded.ORACLES | star.ORACLES

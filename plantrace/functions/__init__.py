@@ -1 +1 @@
-"""functions."""
+"""Statistics, and functions that SQL can call."""

@@ -1 +1 @@
-"""streaming."""
+"""Steps while they arrive."""
