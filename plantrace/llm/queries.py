@@ -16,4 +16,4 @@ QUERIES = {
     "op8_quotation_links": quotes.op8,
     "op9_merge_automaton": bpe.op9,
 }
-ORACLES: dict[str, str] = {"op6_debruijn_spans": substrings.OP6_SQL}
+ORACLES: dict[str, str] = {"op1_prefix_windows": decontaminate.OP1_SQL, "op6_debruijn_spans": substrings.OP6_SQL}
