@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from plantrace.plans import search
 from plantrace.plans.ir import Node, counts, decode, encode, signature
 from plantrace.plans.rules import CORE, RuleSet
+from plantrace.sources.tables import ensure_checkpoint_dir
 
 PAIRS = "from_sig bigint, to_sig bigint, from_plan string, to_plan string"
 RESULT = "from_sig bigint, to_sig bigint, bound string, status string, length int, rules array<string>, plans array<string>, n_expanded bigint, n_stored bigint, elapsed_us bigint"
@@ -46,6 +47,7 @@ def explain_frontier(spark: SparkSession, p: Node, q: Node, bound: str = "group_
     """Best-first search whose states are rows: each round expands all open states
     of the least estimate at once. States are deduplicated by an exchange on their
     signature; every round is checkpointed and the driver sees counts and the one path."""
+    ensure_checkpoint_dir(spark)
     h, want = search.Bound(bound, rules), counts(q)
     schema = "sig bigint, plan string, g int, f int, parent bigint, rule string, site array<int>, open boolean"
     first = h(counts(p), want)

@@ -15,6 +15,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from plantrace.sources.tables import ensure_checkpoint_dir
+
 NODE = "plan_sig bigint, node_id int, parent_id int, child_ord int, depth int, subtree_hi int, kind string, label string, subtree_sig bigint"
 STEP = "trace_id string, step_id int, parent_step_id int, level int, ord int, name string, in_sig bigint, out_sig bigint, effective boolean, t_us bigint"
 
@@ -154,12 +156,19 @@ def write_store(steps: DataFrame, nodes: DataFrame, path: str, buckets: int = 16
     nodes.withColumn("plan_bucket", F.pmod(F.xxhash64("plan_sig"), F.lit(buckets)).cast("int")).write.mode("append").partitionBy("plan_bucket").parquet(f"{path}/plan_node")
 
 
-def best_path(spark: SparkSession, explored: DataFrame, start: str = "plan", by: str = "produced_by", last: str = "goal") -> DataFrame:
-    """(goal, plan, back): the chain from each goal to the plan that nothing produced. explored: (plan, produced_by, goal)."""
-    explored.createOrReplaceTempView("_explored")
-    return spark.sql(f"""
-        WITH RECURSIVE way(goal, plan, back) AS (
-            SELECT {start}, {start}, 0 FROM _explored WHERE {last}
-            UNION ALL
-            SELECT way.goal, e.{by}, way.back + 1 FROM way JOIN _explored e ON way.plan = e.{start} WHERE e.{by} IS NOT NULL
-        ) SELECT * FROM way""")
+def best_path(spark: SparkSession, explored: DataFrame, most_rounds: int = 64) -> DataFrame:
+    """(goal, plan, back): the chain from each goal to the plan that nothing produced.
+    explored: (plan, produced_by, goal). Ways double in each round: what is known up to n
+    plans back leads on to what its end knows, so a chain of n plans takes log2(n) joins."""
+    ensure_checkpoint_dir(spark)
+    up = explored.where("produced_by is not null").select("plan", F.col("produced_by").alias("far"), F.lit(1).alias("hops"))
+    way = explored.where("goal").select(F.col("plan").alias("goal"), "plan", F.lit(0).alias("back"))
+    for _ in range(most_rounds):
+        up = up.checkpoint()
+        if up.isEmpty():
+            return way
+        # whoever is known gets the plan `hops` further back; then the hops double
+        way = way.unionByName(way.join(up, "plan").select("goal", F.col("far").alias("plan"), (F.col("back") + F.col("hops")).cast("int").alias("back"))).checkpoint()
+        ahead = up.select(F.col("plan").alias("far"), F.col("far").alias("_next"), F.col("hops").alias("_more"))
+        up = up.join(ahead, "far").select("plan", F.col("_next").alias("far"), (F.col("hops") + F.col("_more")).alias("hops"))
+    raise RecursionError("the chain is longer than two to the number of rounds")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -10,6 +12,12 @@ KINDS = ["AF", "AO", "NF", "NO", "RF", "RO"]
 INFLUENCE = [("e1", "AF", 1), ("e2", "AO", 1), ("e3", "NF", 2), ("e4", "NO", 1), ("e5", "RF", 1), ("e6", "RO", 2), ("e7", "AF", 1), ("e7", "AO", 1), ("e8", "NF", 1), ("e8", "RF", 1)]
 
 
+def ensure_checkpoint_dir(spark: SparkSession) -> None:
+    """Leaves the session's checkpoint folder as it is; sets a temporary one only where it has none."""
+    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="plantrace-"))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
