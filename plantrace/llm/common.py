@@ -75,3 +75,22 @@ def map_texts(df: DataFrame, text: str, compute, new: str, keep: list[str] | Non
                 yield pa.RecordBatch.from_arrays(columns, schema=to)
 
     return sent.mapInArrow(run, schema)
+
+
+def bounded_sample(df: DataFrame, key, most_rows: int, parts: int = 64) -> DataFrame:
+    """At most `most_rows` rows of df, about as many where it has more: those whose
+    hash of `key` falls into some of the buckets that df is dealt over. A fixed number
+    of counts comes to the driver; no task or driver sees more than the sample."""
+    from pyspark.sql import functions as F
+
+    n = df.count()
+    if n <= most_rows:
+        return df
+    bucket = F.pmod(F.xxhash64(F.lit("sample"), key), F.lit(-(-n // most_rows) * parts))
+    counts = df.select(bucket.alias("b")).where(F.col("b") < 2 * parts).groupBy("b").count().orderBy("b").collect()
+    chosen, held = [], 0
+    for r in counts:
+        if held + r["count"] <= most_rows:
+            chosen.append(r.b)
+            held += r["count"]
+    return df.where(bucket.isin(chosen)) if chosen else df.limit(0)

@@ -4,7 +4,7 @@ Every whole text gets rule statistics. Trees split a statistic at random between
 its least and largest value; documents that random splits isolate soon have short
 paths and a score near 1. A statistic enters as its excess beyond the range of
 nearly all good labelled rows, so that ordinary variation isolates nobody. The trees are fitted on a bounded sample of labelled
-rows (`most_rows`, those of the least hash of the key); the threshold comes from
+rows (`most_rows`, chosen by hash of the key); the threshold comes from
 the scores of all labelled rows. A document is kept unless it fails the base
 rules or its score exceeds the threshold. Without labelled rows of both kinds
 only the base rules hold.
@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import map_texts, stored, table
+from plantrace.llm.common import bounded_sample, map_texts, stored, table
 
 SYMBOLS, SPACES = "#*$%&|<>", " \t\n\r\x0b\x0c"
 FEATURES = ["log_words", "word_length", "symbol_rate", "dup_line_rate", "repeat_rate", "distinct_rate", "words_per_line", "alpha_rate"]
@@ -174,7 +174,8 @@ def judge(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
     known = labels.where(F.col("quality").isin(0, 1) & F.col(key).isNotNull()).select(F.col(key).alias("_key"), "quality")
     labelled = measured.join(known, measured[key] == known._key)
     # what passes the base rules is left to the forest
-    sample = labelled.where("not base_failed").orderBy(F.xxhash64(key), key, "features").limit(most_rows).select("features", "quality").collect()
+    sample = bounded_sample(labelled.where("not base_failed").select(key, "features", "quality"), F.col(key), most_rows).collect()
+    sample.sort(key=lambda r: (r[0], r.features))
     if not sample:
         return measured.withColumns({"score": F.lit(0.0), "kept": ~F.col("base_failed")})
     forest = Forest(np.array([r.features for r in sample]), np.array([r.features for r in sample if r.quality == 1]), trees)

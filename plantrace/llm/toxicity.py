@@ -6,7 +6,7 @@ those probabilities are out of fold: the model that gives them has not seen the
 row, so later models learn how far earlier ones can be trusted.
 
 The model is fitted on a bounded sample of labelled rows: at most `most_rows` of
-either label, those of the least hash of the key. Its words are those that part
+either label, chosen by hash of the key. Its words are those that part
 the labels best. `labels` has one label, toxic; the chain's other categories come
 from it and the text: `abusive` (toxic, and uses a word that toxic rows use far
 more than others) and `dense` (uses several). The chain runs abusive, dense, toxic.
@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import map_texts, stored, table
+from plantrace.llm.common import bounded_sample, map_texts, stored, table
 from plantrace.llm.decontaminate import words
 
 CATEGORIES = ["abusive", "dense", "toxic"]
@@ -115,7 +115,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     known = labels.where(F.col("toxic").isin(0, 1) & F.col(key).isNotNull()).select(F.col(key).alias("_key"), F.col("toxic").alias("_toxic")).distinct()
     sample = None
     for t in (0, 1):  # 2 x most_rows rows bound what is broadcast and what the driver gets
-        part = known.where(F.col("_toxic") == t).orderBy(F.xxhash64("_key"), "_key").limit(most_rows)
+        part = bounded_sample(known.where(F.col("_toxic") == t), F.col("_key"), most_rows)
         sample = part if sample is None else sample.union(part)
     found = docs.join(F.broadcast(sample), docs[key] == sample["_key"]).select(F.col(text).alias("t"), "_key", "_toxic")
     distinct = stored(map_texts(found, "t", lambda texts: [[sorted(set(words(t))) for t in texts]], "w array<binary>", ["_key", "_toxic"]))
