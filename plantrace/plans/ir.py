@@ -12,22 +12,39 @@ from __future__ import annotations
 
 import json
 from collections import Counter
-from typing import NamedTuple
+from functools import lru_cache
 
 import xxhash
 
 TRUE, FALSE = ("lit", True), ("lit", False)
 KINDS = ["Project", "Filter", "Join", "Relation", "Empty", "Aggregate", "Distinct", "Intersect", "Except", "Sort", "Union", "Limit", "Opaque"]
+PLACE = {k: i for i, k in enumerate(KINDS)}
 
 
-class Node(NamedTuple):
-    kind: str
-    args: tuple
-    children: tuple
+class Node:
+    """An operator: kind, arguments and children. It never changes; its hash is computed once."""
+
+    __slots__ = ("kind", "args", "children", "_hash")
+
+    def __init__(self, kind: str, args: tuple, children: tuple):
+        self.kind, self.args, self.children = kind, args, children
+        self._hash = hash((kind, args, children))
+
+    def __hash__(self):
+        return self._hash
+
+    def __eq__(self, other):
+        return self is other or (isinstance(other, Node) and self._hash == other._hash and self.kind == other.kind and self.args == other.args and self.children == other.children)
+
+    def __reduce__(self):
+        return Node, (self.kind, self.args, self.children)
 
     def __repr__(self):
         return f"{self.kind}{list(self.args)}({', '.join(map(repr, self.children))})"
 
+    def _replace(self, args: tuple | None = None, children: tuple | None = None) -> Node:
+        return Node(self.kind, self.args if args is None else args, self.children if children is None else children)
+
 
 def conj(*terms) -> tuple:
     """Flattened, sorted conjunction."""
@@ -106,6 +123,17 @@ def counts(n: Node) -> Counter:
     return out
 
 
+@lru_cache(maxsize=1 << 18)
+def count_vector(n: Node) -> tuple:
+    """Operators by kind in the order of KINDS; subtrees that plans share are counted once."""
+    own = [0] * len(KINDS)
+    own[PLACE[n.kind]] = 1
+    for c in n.children:
+        for i, x in enumerate(count_vector(c)):
+            own[i] += x
+    return tuple(own)
+
+
 def at(n: Node, path: tuple) -> Node:
     for i in path:
         n = n.children[i]
@@ -120,7 +148,10 @@ def put(n: Node, path: tuple, new: Node) -> Node:
 
 
 def encode(n: Node) -> str:
-    return json.dumps(n, separators=(",", ":"), ensure_ascii=False)
+    def lists(x: Node) -> list:
+        return [x.kind, x.args, [lists(c) for c in x.children]]
+
+    return json.dumps(lists(n), separators=(",", ":"), ensure_ascii=False)
 
 
 def decode(text: str) -> Node:
