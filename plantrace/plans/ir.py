@@ -198,6 +198,8 @@ def expression_sql(e) -> str:
             return f"({parts[0]} IS NOT DISTINCT FROM {parts[1]})"
         case "in":
             return f"({parts[0]} IN ({', '.join(parts[1:])}))"
+        case "long":
+            return f"CAST({parts[0]} AS BIGINT)"
         case "decimal":
             return f"CAST({parts[0]} AS DECIMAL(18,4))"
         case _:

@@ -26,7 +26,7 @@ def plans(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(trace, plan, ord): every order is a plan, a customer's orders are a trace."""
     order = Window.partitionBy("trace").orderBy("o_orderdate", "plan")
     rows = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("trace"), F.col("o_orderkey").alias("plan"), "o_orderdate")
-    return rows.withColumn("ord", F.row_number().over(order)).select("trace", "plan", "ord")
+    return rows.withColumn("ord", F.row_number().over(order).cast("long")).select("trace", "plan", "ord")
 
 
 def nodes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -268,7 +268,7 @@ def trace_profile(spark, d):
 @query(sql("s") + "SELECT trace, event_id, name, cost, nth FROM (SELECT *, row_number() OVER (PARTITION BY trace ORDER BY cost DESC, event_id) AS nth FROM s) WHERE nth <= 3")
 def topk_steps_per_trace(spark, d):
     w = Window.partitionBy("trace").orderBy(F.desc("cost"), "event_id")
-    return steps(spark, d).withColumn("nth", F.row_number().over(w)).where("nth <= 3").select("trace", "event_id", "name", "cost", "nth")
+    return steps(spark, d).withColumn("nth", F.row_number().over(w).cast("long")).where("nth <= 3").select("trace", "event_id", "name", "cost", "nth")
 
 
 @query(sql("s") + "SELECT trace % 10 AS bucket, name, count(*) AS n, sum(cost)::DECIMAL(38,4) AS cost FROM s GROUP BY ROLLUP (bucket, name)")

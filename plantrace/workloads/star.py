@@ -34,7 +34,7 @@ def between(e, low, high):
     return [(">=", e, lit(low)), ("<=", e, lit(high))]
 
 
-YEAR, MONTH, WEEK = ("year", "o_orderdate"), ("month", "o_orderdate"), ("weekofyear", "o_orderdate")
+YEAR, MONTH, WEEK = ("long", ("year", "o_orderdate")), ("month", "o_orderdate"), ("weekofyear", "o_orderdate")
 PRICE = ("decimal", "l_extendedprice")
 REVENUE, SAVED = PRICE, ("*", PRICE, ("decimal", "l_discount"))
 PROFIT = ("-", PRICE, ("decimal", ("*", ("*", "p_retailprice", "l_quantity"), ("lit", 0.5))))
