@@ -35,7 +35,10 @@ def explain_pairs(pairs: DataFrame, bound: str = "group_sum", seconds: float = 1
             yield pd.DataFrame(rows, columns=["from_sig", "to_sig", "bound", "status", "length", "rules", "plans", "n_expanded", "n_stored", "elapsed_us"])
 
     once = pairs.dropDuplicates(["from_sig", "to_sig"])
-    return once.repartition(F.xxhash64("from_sig", "to_sig")).mapInPandas(run, RESULT)
+    spark = pairs.sparkSession
+    # rows are few and their searches long: a fixed number of tasks, which Spark doesn't join by size
+    tasks = max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    return once.repartition(tasks, F.xxhash64("from_sig", "to_sig")).mapInPandas(run, RESULT)
 
 
 def missing(pairs: DataFrame, known: DataFrame) -> DataFrame:

@@ -100,3 +100,33 @@ QUERIES = {f.__name__: f for f in (rules_explained, search_stats, bound_audit, r
 ORACLES = {
     "best_path": "WITH RECURSIVE p AS (SELECT o_orderkey AS plan, lag(o_orderkey) OVER w AS produced_by, lead(o_orderkey) OVER w IS NULL AS goal FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)), way(goal, plan, back) AS (SELECT plan, plan, 0 FROM p WHERE goal UNION ALL SELECT way.goal, p.produced_by, way.back + 1 FROM way JOIN p ON way.plan = p.plan WHERE p.produced_by IS NOT NULL) SELECT * FROM way",
 }
+
+
+def spark_pairs(spark: SparkSession, sqls: dict[str, str]) -> DataFrame:
+    """(query, step, name, from_sig, to_sig, from_plan, to_plan) of every step of Spark's optimizer that changes a query's plan."""
+    from plantrace.plans.from_catalyst import Importer
+    from plantrace.sources.capture import replay
+
+    rows = []
+    for query, sql in sqls.items():
+        steps, _ = replay(spark, sql)
+        importer = Importer()
+        for s in steps:
+            if s.level == 3 and s.effective:
+                p, q = importer.plan(s.before.toJSON()), importer.plan(s.after.toJSON())
+                rows.append((query, s.step_id, s.name, signature(p), signature(q), encode(p), encode(q)))
+    return spark.createDataFrame(rows, f"query string, step int, name string, {batch.PAIRS}")
+
+
+def spark_steps_explained(spark: SparkSession, d: str) -> DataFrame:
+    """Spark's own optimization of the issue queries and two star queries, explained step by step."""
+    from plantrace.plans.ir import to_sql
+
+    for t in ("lineitem", "orders", "part", "supplier", "customer", "nation", "region"):
+        spark.read.parquet(f"{d}/{t}.parquet").createOrReplaceTempView(t)
+    pairs = spark_pairs(spark, {name: to_sql(star.PLANS[name]) for name in (*sorted(star.ISSUES), "star_1_1", "star_2_1")})
+    found = batch.explain_pairs(pairs.select("from_sig", "to_sig", "from_plan", "to_plan"), seconds=2, most_stored=100_000)
+    return pairs.join(found, ["from_sig", "to_sig"]).select("query", "step", "name", "status", F.array_join("rules", ",").alias("rules"), "n_expanded")
+
+
+QUERIES["spark_steps_explained"] = spark_steps_explained
