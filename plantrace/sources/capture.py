@@ -172,3 +172,33 @@ def best_path(spark: SparkSession, explored: DataFrame, most_rounds: int = 64) -
         ahead = up.select(F.col("plan").alias("far"), F.col("far").alias("_next"), F.col("hops").alias("_more"))
         up = up.join(ahead, "far").select("plan", F.col("_next").alias("far"), (F.col("hops") + F.col("_more")).alias("hops"))
     raise RecursionError("the chain is longer than two to the number of rounds")
+
+
+def capture_log(spark: SparkSession, sql: str, path: str) -> DataFrame:
+    """(trace, n, line): what Spark itself logs while it optimizes a query, written to a file of the driver."""
+    log = spark._jvm.org.apache.logging.log4j
+    level = log.Level.WARN
+    context = log.LogManager.getContext(False)
+    conf = context.getConfiguration()
+    layout = log.core.layout.PatternLayout.newBuilder().withPattern("%m%n").build()
+    appender = log.core.appender.FileAppender.newBuilder().setName("plan-changes").withFileName(path).setLayout(layout).setConfiguration(conf).build()
+    appender.start()
+    name = "org.apache.spark.sql.catalyst.rules.PlanChangeLogger"
+    logger = log.core.config.LoggerConfig(name, level, False)
+    logger.addAppender(appender, level, None)
+    conf.addLogger(name, logger)
+    context.updateLoggers()
+    before = spark.conf.get("spark.sql.planChangeLog.level", None)
+    spark.conf.set("spark.sql.planChangeLog.level", "WARN")
+    try:
+        spark.sql(sql)._jdf.queryExecution().optimizedPlan()
+    finally:
+        if before is None:
+            spark.conf.unset("spark.sql.planChangeLog.level")
+        else:
+            spark.conf.set("spark.sql.planChangeLog.level", before)
+        conf.removeLogger(name)
+        context.updateLoggers()
+        appender.stop()
+    with open(path, encoding="utf-8") as f:
+        return spark.createDataFrame([("log", i, x.rstrip("\n")) for i, x in enumerate(f)], "trace string, n int, line string")

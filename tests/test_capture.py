@@ -47,3 +47,13 @@ def test_json_and_path(spark, tmp_path):
     assert got.count() == 2 and got.where("_corrupt is null").first().name == "a"
     memo = spark.createDataFrame([(1, None, False), (2, 1, False), (3, 1, False), (4, 3, True)], "plan int, produced_by int, goal boolean")
     assert [(r.plan, r.back) for r in capture.best_path(spark, memo).orderBy("back").collect()] == [(4, 0), (3, 1), (1, 2)]
+
+
+def test_own_log_tells_the_same_steps(spark, tmp_path):
+    views(spark)
+    sql = to_sql(star.PLANS["ok_hint"])
+    got = capture.parse_change_log(capture.capture_log(spark, sql, str(tmp_path / "log"))).where("effective")
+    steps, _ = capture.replay(spark, sql)
+    want = [s.name for s in steps if s.level == 3 and s.effective]
+    names = [r.name for r in got.orderBy("ord").collect()]
+    assert names[-len(want) :] == want and all(r.n_lines > 2 for r in got.collect())
