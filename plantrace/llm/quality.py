@@ -23,8 +23,9 @@ from pyspark.sql import functions as F
 from plantrace.llm.common import bounded_sample, map_texts, stored, table
 
 SYMBOLS, SPACES = "#*$%&|<>", " \t\n\r\x0b\x0c"
-FEATURES = ["log_words", "word_length", "symbol_rate", "dup_line_rate", "repeat_rate", "distinct_rate", "words_per_line", "alpha_rate"]
+FEATURES = ["log_words", "word_length", "symbol_rate", "dup_line_rate", "repeat_rate", "distinct_rate", "words_per_line", "letter_rate"]
 MOST_ROWS = 20_000
+NO_LETTERS = bytes(b for b in range(128) if not chr(b).isalpha())  # bytes beyond ASCII count as letters
 BINS = 2_000  # of the score, for the threshold
 
 
@@ -66,7 +67,7 @@ def statistics(text: str | None) -> tuple:
     repeat = repeated_words(words)
     n = len(words)
     distinct = len(set(words))
-    letters = sum(map(str.isalpha, text[:: max(1, len(text) // 2000)])) / max(1, len(text[:: max(1, len(text) // 2000)]))
+    letters = len(raw.translate(None, NO_LETTERS)) / max(len(raw), 1)
     features = [np.log1p(n), chars / max(n, 1), symbols / max(n, 1), dup / max(lines, 1), repeat / max(n, 1), distinct / max(n, 1), n / max(lines, 1), letters]
     return n, chars, symbols, dup, repeat, features
 
