@@ -1,16 +1,18 @@
 """Language-model scores by a gated recurrent network with class-factored output.
 
 Words, and an end of text, get classes by frequency: the most frequent have one
-each, bins of about equal mass hold the others, rare words share the last class.
-The network reads classes and predicts the next one; within a class a word has
-its share of the class's occurrences, P(word | history) = P(class | history) *
-P(word | class). Rare and unseen words share the last class by add-one counts.
+each, bins of about equal mass of roots hold the others, rare words share the last
+class. P(word | history) = P(class | history) * P(word | class, history), both by a
+softmax on the recurrent state, the second over the words of the target's class
+only. The network reads words: a class's gates and a word's vector, which is also
+the word's row in the softmax of its class. Rare and unseen words are one symbol
+to the network and share the last class by add-one counts.
 
 Counts come from all training documents. Training reads every training document
 once, in two rounds over disjoint parts: each task runs truncated backpropagation
 (windows of `window` tokens, state carried on) over its documents, packed in
-lanes, and the tasks' parameters are averaged by tokens in Spark; the first round
-gives the tasks of the second a common start. Scoring carries the state through
+lanes, and the tasks' parameters are averaged by tokens, block by block; the first
+round gives the tasks of the second a common start. Scoring carries the state through
 whole documents.
 
 Only the most frequent words go to the workers, at most `head` (a fixed bound). Counts of
@@ -31,8 +33,9 @@ from pyspark.sql import functions as F
 
 from plantrace.llm.common import stored, table
 
-HEAD, CLASSES, SINGLE, HIDDEN, WINDOW, LANES = 150_000, 48, 20, 16, 16, 512
-END = 0  # the class of the end of a text
+HEAD, CLASSES, SINGLE, HIDDEN, WINDOW, LANES = 150_000, 256, 20, 16, 16, 512
+END = 0  # the end of a text, as class and as symbol
+BLOCK = 4096  # parameters that travel together
 CHUNK = 4_000_000  # tokens that a task packs at once
 
 
@@ -40,39 +43,55 @@ def split(text: str | None) -> list[bytes]:
     return (text or "").encode().lower().split()
 
 
+class Words:
+    """The class of every symbol (ascending), and where the symbols of each class begin."""
+
+    def __init__(self, of: np.ndarray, share: np.ndarray):
+        self.of, self.share = of, share.astype(np.float32)  # share: log of a word's part of its class's occurrences
+        self.first = np.searchsorted(of, np.arange(CLASSES + 1))
+        self.several = np.diff(self.first) > 1
+
+    def groups(self, y: np.ndarray):
+        """Places of the targets whose class has several words, by word, and where each class begins there."""
+        at = np.flatnonzero(self.several[self.of[y]])
+        at = at[np.argsort(y[at], kind="stable")]
+        return at, np.searchsorted(y[at], self.first)
+
+
 class Vocabulary:
-    """Head words with count and class; classes with their mass."""
+    """Head words with count and class; classes with their mass. Symbols: the end, head words by count, rare words."""
 
     def __init__(self, head: list[tuple[bytes, int]], total: int, distinct: int, ends: int):
         self.total, self.distinct, self.ends = total, distinct, ends  # with the end
-        self.number = {w: i for i, (w, _) in enumerate(head)}
+        self.number = {w: i for i, (w, _) in enumerate(head, 1)}
         counts = np.array([c for _, c in head], np.float64)
         root = np.sqrt(counts[SINGLE:])
         bins = max(1, CLASSES - SINGLE - 2)
         share = np.cumsum(root) / max(root.sum(), 1e-300)
-        classes = np.r_[1 + np.arange(min(SINGLE, len(counts))), 1 + SINGLE + np.minimum((share * bins).astype(np.int64), bins - 1)]
+        classes = np.r_[1 + np.arange(min(SINGLE, len(counts))), 1 + SINGLE + np.minimum((share * bins).astype(np.int64), bins - 1)].astype(np.int64)
         self.rare = CLASSES - 1
         mass = np.bincount(classes, weights=counts, minlength=CLASSES) if len(counts) else np.zeros(CLASSES)
         self.rare_total, self.rare_distinct = total - ends - counts.sum(), distinct - 1 - len(counts)
+        inside = np.log(counts / mass[classes]) if len(counts) else counts
         mass[END], mass[self.rare] = ends, self.rare_total
         self.prior = np.log((mass + 1) / (mass + 1).sum()).astype(np.float32)
-        # by word number; the last entries: rare words, the end
-        self.classes = np.r_[classes, self.rare, END].astype(np.int64)
+        self.words = Words(np.r_[END, classes, self.rare].astype(np.int64), np.r_[0.0, inside, 0.0])
         smooth = total + distinct + 1
-        self.base = np.r_[np.log10((counts + 1) / smooth), 0.0, np.log10((ends + 1) / smooth)]
-        self.inside = np.r_[np.log10(counts / mass[classes]) if len(counts) else counts, 0.0, 0.0]
+        self.base = np.r_[np.log10((ends + 1) / smooth), np.log10((counts + 1) / smooth), 0.0]
 
     def read(self, words: list[bytes]) -> np.ndarray:
-        """Word numbers; n for rare words, n + 1 for the end, with which they close."""
+        """Symbols; n + 1 for rare words, and the end, with which they close."""
         n, get = len(self.number), self.number.get
-        return np.array([*[get(w, n) for w in words], n + 1], np.int64)
+        return np.array([*[get(w, n + 1) for w in words], END], np.int64)
 
 
-def start(prior: np.ndarray, seed: int = 11) -> list[np.ndarray]:
-    """Input table (C, 3H) of update, reset and new gate; recurrent (H, 3H); output (H, C) and its constants."""
+def start(prior: np.ndarray, seed: int = 11, words: Words | None = None) -> list[np.ndarray]:
+    """Class table (C, 3H) of update, reset and new gate; recurrent (H, 3H); output (H, C) and its constants.
+    With words: also input of word vectors (H, 3H); word vectors (N, H) and the words' constants within their class."""
     rng = np.random.default_rng(seed)
     f = lambda *s, by: (rng.normal(size=s) * by).astype(np.float32)
-    return [f(CLASSES, 3 * HIDDEN, by=0.5), f(HIDDEN, 3 * HIDDEN, by=0.25), f(HIDDEN, CLASSES, by=0.1), prior.astype(np.float32).copy()]
+    p = [f(CLASSES, 3 * HIDDEN, by=0.5), f(HIDDEN, 3 * HIDDEN, by=0.25), f(HIDDEN, CLASSES, by=0.1), prior.astype(np.float32).copy()]
+    return p if words is None else [*p, f(HIDDEN, 3 * HIDDEN, by=0.5), f(len(words.of), HIDDEN, by=0.1), words.share.copy()]
 
 
 def lanes(lengths: list[int], most: int) -> list[list[int]]:
@@ -88,7 +107,7 @@ def lanes(lengths: list[int], most: int) -> list[list[int]]:
 
 
 class Packed:
-    """Documents as lanes: next (steps, lanes) holds the classes to predict; a lane's documents follow each other."""
+    """Documents as lanes: next (steps, lanes) holds the symbols to predict; a lane's documents follow each other."""
 
     def __init__(self, docs: list[np.ndarray], most: int = LANES):
         self.lanes = lanes([len(d) for d in docs], most)
@@ -115,11 +134,11 @@ class Packed:
         return out
 
 
-def forward(p, x, h, keep=None):
+def forward(p, x, h, keep=None, words: Words | None = None):
     """States (T, B, H) after the inputs x (T, B) from state h; an input END starts a new text."""
-    table_, u, _, _ = p
+    table_, u = p[:2]
     states = np.empty((*x.shape, HIDDEN), np.float32)
-    gates = table_[x]
+    gates = table_[x] if words is None else table_[words.of[x]] + p[5][x] @ p[4]
     fresh = x == END
     for t in range(len(x)):
         if fresh[t].any():
@@ -137,28 +156,86 @@ def forward(p, x, h, keep=None):
 
 
 def predict(p, states):
-    """Log-probabilities (T, B, C), natural."""
+    """Log-probabilities of classes (T, B, C), natural."""
     logits = states @ p[2] + p[3]
     logits -= logits.max(axis=-1, keepdims=True)
     return logits - np.log(np.exp(logits).sum(axis=-1, keepdims=True))
 
 
-def gradients(p, x, y, mask, h):
-    """(loss per token, gradients, last state) of one window; what came before the window gets no gradient."""
+def softmax(s, w, constants, y):
+    """(log-probability of y (n) from states s (n, H); unscaled odds (n, choices); their factors by choice; their totals)."""
+    odds = s @ w
+    at = np.arange(len(y))
+    logp = odds[at, y] + constants[y]
+    if len(w) * np.abs(w).max() + np.abs(constants).max() < 60:  # states are within -1 and 1: nothing overflows
+        by = np.exp(constants)
+    else:
+        odds += constants
+        most = odds.max(axis=1, keepdims=True)
+        odds -= most
+        logp -= most[:, 0]
+        by = np.ones_like(constants)
+    np.exp(odds, out=odds)
+    total = odds @ by
+    return logp - np.log(total), odds, by, total
+
+
+def slopes(s, w, odds, by, total, weight):
+    """What all choices, chosen or not, add to the gradients of s, w and the constants: weight times probability."""
+    share = weight / total
+    mine = np.concatenate([s * share[:, None], share[:, None]], axis=1)
+    d_w = (odds.T @ mine) * by[:, None]
+    return (odds @ (w * by).T) * share[:, None], d_w[:, :-1], d_w[:, -1]
+
+
+def by_row(rows: np.ndarray, values: np.ndarray):
+    """Distinct rows, ascending, and the sums of their values."""
+    order = np.argsort(rows, kind="stable")
+    rows = rows[order]
+    begin = np.flatnonzero(np.r_[True, rows[1:] != rows[:-1]])
+    return rows[begin], np.add.reduceat(values[order], begin)
+
+
+def gradients(p, x, y, mask, h, words: Words | None = None, inner: list | None = None):
+    """(loss per token, gradients, last state) of one window; what came before the window gets no gradient.
+    The word vectors' gradients go to `inner` as (rows, of vectors, of constants or None), as few rows have any."""
     keep: list = []
-    states = forward(p, x, h, keep)
+    states = forward(p, x, h, keep, words)
     steps, width = x.shape
-    logp = predict(p, states)
     count = np.float32(max(mask.sum(), 1))
-    flat = logp.reshape(-1, CLASSES)
-    at = np.arange(len(flat))
-    loss = -float((flat[at, y.ravel()] * mask.ravel()).sum()) / float(count)
-    d = np.exp(flat)
-    d[at, y.ravel()] -= 1
-    d *= (mask.ravel() / count)[:, None].astype(np.float32)
-    s = states.reshape(-1, HIDDEN)
-    d_out, d_bias = s.T @ d, d.sum(axis=0)
-    d_states = (d @ p[2].T).reshape(steps, width, HIDDEN)
+    s, y, weight = states.reshape(-1, HIDDEN), y.ravel(), (mask.ravel() / count).astype(np.float32)
+    classes = y if words is None else words.of[y]
+    loss = 0.0
+    d_states, d_out, d_bias = np.empty_like(s), np.zeros_like(p[2]), np.zeros_like(p[3])
+    for i in range(0, len(s), 1024):  # what the cache holds
+        part = slice(i, i + 1024)
+        logp, *found = softmax(s[part], p[2], p[3], classes[part])
+        loss -= float(logp @ weight[part])
+        d_states[part], d_w, d_c = slopes(s[part], p[2], *found, weight[part])
+        d_out += d_w.T
+        d_bias += d_c
+    own = np.concatenate([s * weight[:, None], weight[:, None]], axis=1)
+    chosen, d_chosen = by_row(classes, own)
+    d_out[:, chosen] -= d_chosen[:, :-1].T
+    d_bias[chosen] -= d_chosen[:, -1]
+    d_states -= p[2].T[classes] * weight[:, None]
+    if words is not None:
+        at, cut = words.groups(y)
+        sorted_s, sorted_y, sorted_weight, back_s = s[at], y[at], weight[at], np.empty((len(at), HIDDEN), s.dtype)
+        chosen, d_chosen = by_row(sorted_y, own[at]) if len(at) else (at, own[:0])
+        ends = np.searchsorted(chosen, words.first)
+        for c in np.flatnonzero(np.diff(cut)).tolist():
+            a, b, i, j = words.first[c], words.first[c + 1], cut[c], cut[c + 1]
+            w = p[5][a:b].T
+            logp, *found = softmax(sorted_s[i:j], w, p[6][a:b], sorted_y[i:j] - a)
+            loss -= float(logp @ sorted_weight[i:j])
+            back_s[i:j], d_w, d_c = slopes(sorted_s[i:j], w, *found, sorted_weight[i:j])
+            rows = chosen[ends[c] : ends[c + 1]] - a
+            d_w[rows] -= d_chosen[ends[c] : ends[c + 1], :-1]
+            d_c[rows] -= d_chosen[ends[c] : ends[c + 1], -1]
+            inner.append((slice(a, b), d_w, d_c))
+        d_states[at] += back_s - p[5][sorted_y] * sorted_weight[:, None]
+    d_states = d_states.reshape(steps, width, HIDDEN)
     d_in = np.empty((steps, width, 3 * HIDDEN), np.float32)
     d_rec = np.empty_like(d_in)
     back = np.zeros((width, HIDDEN), np.float32)
@@ -176,20 +253,30 @@ def gradients(p, x, y, mask, h):
         back[x[t] == END] = 0
     befores = np.concatenate([k[0] for k in keep])
     d_u = befores.T @ d_rec.reshape(-1, 3 * HIDDEN)
-    one = np.zeros((x.size, CLASSES), np.float32)
-    one[np.arange(x.size), x.ravel()] = 1
-    d_table = one.T @ d_in.reshape(-1, 3 * HIDDEN)
-    return loss, [d_table, d_u, d_out, d_bias], states[-1]
-
-
-def train(p, docs: list[np.ndarray], rate: float, most: int = LANES) -> list[float]:
-    """Changes p by Adam steps over the documents' windows, some hundreds or more; returns the losses."""
+    read, d_read = by_row(x.ravel(), d_in.reshape(-1, 3 * HIDDEN))
+    d_table = np.zeros_like(p[0])
+    if words is None:
+        d_table[read] = d_read
+        return loss, [d_table, d_u, d_out, d_bias], states[-1]
+    of, d_of = by_row(words.of[read], d_read)
+    d_table[of] = d_of
+    inner.append((read, d_read @ p[4].T, None))
+    return loss, [d_table, d_u, d_out, d_bias, p[5][read].T @ d_read], states[-1]
+
+
+def train(p, docs: list[np.ndarray], rate: float, most: int = LANES, words: Words | None = None) -> list[float]:
+    """Changes p by Adam steps over the documents' windows, some hundreds or more; returns the losses.
+    Word vectors, of which a window touches some, take steps by the root of their rows' summed squares."""
     packed = Packed(docs, max(8, min(most, sum(map(len, docs)) // (WINDOW * 400))))
-    m, v = [np.zeros_like(x) for x in p], [np.zeros_like(x) for x in p]
+    dense = p[:5] if words is not None else p
+    m, v = [np.zeros_like(x) for x in dense], [np.zeros_like(x) for x in dense]
+    if words is not None:
+        squares, constant_squares = np.ones(len(words.of), np.float32), np.ones(len(words.of), np.float32)
     h, losses = None, []
     for k, (_, x, y, mask) in enumerate(packed.windows(WINDOW), 1):
         h = np.zeros((x.shape[1], HIDDEN), np.float32) if h is None else h[: x.shape[1]]
-        loss, grads, h = gradients(p, x, y, mask, h)
+        inner: list = []
+        loss, grads, h = gradients(p, x, y, mask, h, words, inner)
         losses.append(loss)
         size = np.sqrt(sum(float((g * g).sum()) for g in grads))
         scale = np.float32(min(1, 1 / max(size, 1e-9)))
@@ -198,20 +285,38 @@ def train(p, docs: list[np.ndarray], rate: float, most: int = LANES) -> list[flo
             m[i] += np.float32(0.1) * (g - m[i])
             v[i] += np.float32(0.01) * (g * g - v[i])
             p[i] -= np.float32(rate) * (m[i] / (1 - np.float32(0.9) ** k)) / (np.sqrt(v[i] / (1 - np.float32(0.99) ** k)) + np.float32(1e-6))
+        tokens, by = np.float32(mask.sum()), np.float32(5 * rate)
+        for rows, g, constants in inner:
+            g *= tokens
+            squares[rows] += np.einsum("ij,ij->i", g, g) / np.float32(HIDDEN)
+            p[5][rows] -= g * (by / np.sqrt(squares[rows]))[:, None]
+            if constants is not None:
+                constants *= tokens
+                constant_squares[rows] += constants * constants
+                p[6][rows] -= by * constants / np.sqrt(constant_squares[rows])
     return losses
 
 
-def log_probability(p, docs: list[np.ndarray], most: int = LANES) -> np.ndarray:
-    """log10 of each document's probability as a sequence of classes."""
+def log_probability(p, docs: list[np.ndarray], most: int = LANES, words: Words | None = None) -> np.ndarray:
+    """log10 of each document's probability as a sequence of symbols."""
     packed = Packed(docs, most)
     found = np.zeros(packed.next.shape, np.float32)
     h = None
     for t, x, y, _ in packed.windows(WINDOW):
         h = np.zeros((x.shape[1], HIDDEN), np.float32) if h is None else h[: x.shape[1]]
-        states = forward(p, x, h)
+        states = forward(p, x, h, words=words)
         h = states[-1]
-        flat = predict(p, states).reshape(-1, CLASSES)
-        found[t : t + len(y), : x.shape[1]] = flat[np.arange(len(flat)), y.ravel()].reshape(y.shape)
+        s, flat = states.reshape(-1, HIDDEN), y.ravel()
+        classes = flat if words is None else words.of[flat]
+        logp = np.concatenate([softmax(s[i : i + 1024], p[2], p[3], classes[i : i + 1024])[0] for i in range(0, len(s), 1024)])
+        if words is not None:
+            at, cut = words.groups(flat)
+            sorted_s, sorted_y, more = s[at], flat[at], np.empty(len(at), np.float32)
+            for c in np.flatnonzero(np.diff(cut)).tolist():
+                a, b, i, j = words.first[c], words.first[c + 1], cut[c], cut[c + 1]
+                more[i:j] = softmax(sorted_s[i:j], p[5][a:b].T, p[6][a:b], sorted_y[i:j] - a)[0]
+            logp[at] += more
+        found[t : t + len(y), : x.shape[1]] = logp.reshape(y.shape)
     return packed.sums(found) / np.log(10)
 
 
@@ -261,24 +366,41 @@ def count_words(docs: DataFrame, text: str = "text") -> DataFrame:
 
 def fit_round(docs: DataFrame, vocabulary, p: list[np.ndarray], rate: float, text: str = "text") -> list[np.ndarray]:
     """The parameters after training from p on all rows of docs: the tasks' mean, by tokens.
-    Parameters come as (place, sum) rows, so what meets in one task or the driver doesn't grow."""
-    sent = docs.sparkSession.sparkContext.broadcast((vocabulary, p))
+    Blocks of parameters are added up as they come, so what a task or the driver holds doesn't grow."""
+    spark = docs.sparkSession
+    sent = spark.sparkContext.broadcast((vocabulary, p))
 
     def run(batches):
         import pyarrow as pa
 
         vocabulary, p = sent.value
-        for held in chunks(batches, lambda words: (vocabulary.classes[vocabulary.read(words)],), CHUNK):
+        for held in chunks(batches, lambda words: (vocabulary.read(words),), CHUNK):
             own = [x.copy() for x in p]
-            train(own, [d for _, d in held], rate)
+            train(own, [d for _, d in held], rate, words=vocabulary.words)
             n = float(sum(len(d) for _, d in held))
-            flat = np.concatenate([x.ravel() for x in own]).astype(np.float64) * n
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(flat))), pa.array(flat), pa.array(np.full(len(flat), n))], ["place", "total", "n"])
+            flat = np.concatenate([x.ravel() for x in own]).astype(np.float32)
+            blocks = [flat[i : i + BLOCK].tobytes() for i in range(0, len(flat), BLOCK)]
+            for i in range(0, len(blocks), 64):
+                part = blocks[i : i + 64]
+                yield pa.RecordBatch.from_arrays([pa.array(np.arange(i, i + len(part))), pa.array(part, pa.binary()), pa.array(np.full(len(part), n))], ["block", "v", "n"])
 
-    rows = docs.select(text).mapInArrow(run, "place bigint, total double, n double").groupBy("place").agg((F.sum("total") / F.sum("n")).alias("v")).orderBy("place").collect()
+    def add(batches):
+        import pyarrow as pa
+
+        sums: dict[int, list] = {}
+        for batch in batches:
+            for block, v, n in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                held = sums.setdefault(block, [0.0, 0.0])
+                held[0] = held[0] + np.frombuffer(v, np.float32).astype(np.float64) * n
+                held[1] += n
+        means = [(v / n).astype(np.float32).tobytes() for v, n in sums.values()]
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array(means, pa.binary())], ["block", "v"])
+
+    blocks = docs.select(text).mapInArrow(run, "block bigint, v binary, n double")
+    rows = blocks.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "block").mapInArrow(add, "block bigint, v binary").orderBy("block").collect()
     if not rows:
         return p
-    flat = np.array([r.v for r in rows], np.float32)
+    flat = np.concatenate([np.frombuffer(r.v, np.float32) for r in rows])
     sizes = np.cumsum([x.size for x in p])[:-1]
     return [a.reshape(x.shape) for a, x in zip(np.split(flat, sizes), p, strict=True)]
 
@@ -303,7 +425,7 @@ def fit(train_docs: DataFrame, part: str, text: str = "text", head: int = HEAD)
         least = r.s
     top = counts.where(step >= least).collect() if least is not None else []
     vocabulary = Vocabulary(sorted(((bytes(r.word), r.c) for r in top), key=lambda x: (-x[1], x[0])), total + ends, distinct + (ends > 0), ends)
-    p = start(vocabulary.prior)
+    p = start(vocabulary.prior, words=vocabulary.words)
     p = fit_round(train_docs.where(F.col(part) == 0), vocabulary, p, 0.02, text)
     p = fit_round(train_docs.where(F.col(part) != 0), vocabulary, p, 0.005, text)
     return Model(vocabulary, p, counts)
@@ -327,15 +449,14 @@ def score(docs: DataFrame, model: Model, keep: list[str], text: str = "text") ->
 
         def read(words):
             ids = vocabulary.read(words)
-            return ids, Counter(words[i] for i in np.flatnonzero(ids[:-1] == n).tolist())
+            return ids, Counter(words[i] for i in np.flatnonzero(ids[:-1] == n + 1).tolist())
 
         for held in chunks(batches, read, CHUNK):
-            docs = [vocabulary.classes[ids] for _, ids, _ in held]
-            logp = log_probability(p, docs)
+            logp = log_probability(p, [ids for _, ids, _ in held], words=vocabulary.words)
             ids = np.concatenate([i for _, i, _ in held])
             starts = np.cumsum([0, *[len(i) for _, i, _ in held[:-1]]])
             add = lambda v: np.add.reduceat(v[ids].astype(np.float64), starts)
-            known, base, total = np.add.reduceat((ids < n).astype(np.int64), starts) + (vocabulary.ends > 0), add(vocabulary.base), add(vocabulary.inside) + logp
+            known, base, total = np.add.reduceat(((ids > END) & (ids <= n)).astype(np.int64), starts) + (vocabulary.ends > 0), add(vocabulary.base), logp
             own = [pa.array(v, t) for v, t in zip(zip(*[k for k, *_ in held], strict=True), [*arrow_types, pa.int64()], strict=True)]
             zero = lambda m: [pa.array(np.zeros(m, np.int64))] * 2 + [pa.array(np.zeros(m))] * 2
             none = pa.array([b" " + str(k[-1]).encode() for k, *_ in held], pa.binary())

@@ -49,6 +49,51 @@ def test_training_learns_a_pattern():
     assert np.median(losses[-20:]) < 0.4 < 3 < losses[0]
 
 
+def vocabulary(n=200):
+    return gru.Vocabulary([(b"w%d" % i, 2 * n - i) for i in range(n)], 2 * n * n, n + 5, 10)
+
+
+def test_gradients_of_words_are_slopes():
+    v, rng = vocabulary(600), np.random.default_rng(3)
+    p = [x.astype(np.float64) for x in gru.start(v.prior, words=v.words)]
+    symbols = np.r_[0, 590:600, 601]
+    x, y = rng.choice(symbols, (6, 5)), rng.choice(symbols, (6, 5))
+    mask, h = np.ones((6, 5), bool), np.zeros((5, gru.HIDDEN))
+    inner = []
+    _, grads, _ = gru.gradients(p, x, y, mask, h, v.words, inner)
+    vectors, constants = np.zeros_like(p[5]), np.zeros_like(p[6])
+    for rows, g, c in inner:
+        vectors[rows] += g
+        if c is not None:
+            constants[rows] += c
+    loss = lambda: gru.gradients(p, x, y, mask, h, v.words, [])[0]
+    for i, g in enumerate([*grads, vectors, constants]):
+        for _ in range(12):
+            at = tuple(rng.integers(0, s) for s in g.shape) if i < 5 else (int(rng.choice(symbols)), *[int(rng.integers(0, s)) for s in g.shape[1:]])
+            p[i][at] += 1e-2
+            up = loss()
+            p[i][at] -= 2e-2
+            down = loss()
+            p[i][at] += 1e-2
+            assert abs((up - down) / 2e-2 - g[at]) < 2e-4
+
+
+def test_words_of_a_class_are_told_apart():
+    """Order within a class counts, what follows a word is learned, and probabilities sum to one."""
+    v, c = vocabulary(), 30
+    v.words = gru.Words(np.minimum(np.arange(202), c), np.zeros(202))  # from symbol 30 on one class
+    a, b, d = range(int(v.words.first[c]), int(v.words.first[c]) + 3)
+    docs = [np.array([a, b, d] * 20 + [gru.END]) for _ in range(3200)]
+    p = gru.start(v.prior, words=v.words)
+    losses = gru.train(p, docs, 0.02, 16, v.words)
+    assert np.median(losses[-20:]) < 0.5 < losses[0]
+    s = gru.log_probability(p, [np.array([a, b, d, gru.END]), np.array([a, d, b, gru.END]), np.array([b, a, d, gru.END])], words=v.words)
+    assert s[0] > s[1] + 1 and len({round(float(x), 3) for x in s}) == 3
+    n = len(v.words.of)
+    nexts = gru.log_probability(p, [np.array([a, i]) for i in range(n)], words=v.words) - gru.log_probability(p, [np.array([a])], words=v.words)
+    assert abs((10**nexts).sum() - 1) < 1e-3
+
+
 def test_query(spark):
     sf = "/root/testdata/sf0.01"
     docs = [(r.doc_id, words(r.text)) for r in table(spark, sf, "documents").collect()]
