@@ -8,7 +8,9 @@ the format of each mention. A surrogate follows from a secret key and the normal
 form by SHA-256 and keeps type and format: e-mails keep length, punctuation, top
 level and share surrogate domains; telephone numbers keep country code and
 layout; card numbers keep issuer digit and pass the check digit
-(numbers that fail it, or that no issuer has, are no cards and stay); names keep
+(numbers that fail it, or that no issuer has, are no cards and stay; in a run of
+numbers that is no card itself, cards and telephone numbers that begin and end at
+its blanks and hyphens are looked for); names keep
 title, script (Latin, Cyrillic or Greek), number of parts and the gender that the
 title tells, first and last names being replaced each on its own.
 
@@ -33,11 +35,12 @@ SECRETS = r"(?i:password|passwd|pwd|secret|token|api[_-]?key)"
 # First digits and lengths of card numbers
 ISSUERS = r"^(?:4\d{12}(?:\d{3}){0,2}|5[1-5]\d{14}|2[2-7]\d{14}|3[47]\d{13}|6(?:011|5\d\d|2\d\d)\d{12,15})$"
 BYTE = r"(?:25[0-5]|2[0-4]\d|1?\d?\d)"
+PHONE = r"(?<![\p{L}\p{N}+.])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)|\d{2,4})[ .-]\d{3,4}[ .-]?\d{3,4}(?!\p{N})"
 PATTERN = "|".join([
     r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]{1,64}+@(?:[\p{L}\p{N}-]{1,63}\.){1,8}\p{L}{2,24}(?![\p{L}\p{N}])",
     rf"(?<![\p{{L}}\p{{N}}.])(?:{BYTE}\.){{3}}{BYTE}(?!\.?\d)",
-    r"(?<![\p{L}\p{N}])\d(?:[ -]?\d){12,18}(?![\p{L}\p{N}])",
-    r"(?<![\p{L}\p{N}+.])(?:\+\d{1,3}[ .-]?)?(?:\(\d{2,4}\)|\d{2,4})[ .-]\d{3,4}[ .-]?\d{3,4}(?!\p{N})",
+    r"(?<![\p{L}\p{N}])(?=\d(?:[ -]?\d){12}\d*+(?![\p{L}\p{N}]))\d++(?:[ -]\d++(?![\p{L}\p{N}]))*+",
+    PHONE,
     r"(?<![\p{L}\p{N}])AKIA[0-9A-Z]{16}(?![\p{L}\p{N}])",
     rf"(?<![\p{{L}}\p{{N}}]){SECRETS} ?[=:] ?[\"']?[A-Za-z0-9+/_.-]{{6,128}}",
     rf"(?<!\p{{L}})(?:{'|'.join(MALE + FEMALE)})\.? \p{{Lu}}\p{{L}}{{1,30}}+(?:[ -]\p{{Lu}}\p{{L}}{{1,30}}+)?",
@@ -61,7 +64,7 @@ def pick(choices: Column, number: Column) -> Column:
 
 
 def entities(text: Column) -> Column:
-    """All entities in the text; texts without what every entity has are told by cheaper tests."""
+    """All entities and runs of numbers in the text; texts without what every entity has are told by cheaper tests."""
     may = text.rlike("[0-9@=:]") | text.contains("AKIA")
     for title in MALE + FEMALE:
         may = may | text.contains(f"{title} ") | text.contains(f"{title}. ")
@@ -89,6 +92,37 @@ def passes(digits: Column) -> Column:
     return digits.rlike(ISSUERS) & (F.substr(digits, F.length(digits), F.lit(1)) == check_digit(F.substr(digits, F.lit(1), F.length(digits) - 1)))
 
 
+def broken(e: Column) -> Column:
+    """A run of numbers in pieces: every second one is a card or a telephone number within it."""
+    mark = "\u0001"
+
+    def of(units):  # the numbers, each with the blank or hyphen before it
+        run = lambda i, n: F.array_join(F.slice(units, i, n), "")
+        # usual layouts first: unbroken, 4-4-4-4, 4-4-4-4-3, 4-6-5
+        sizes = F.array(*[F.lit(n) for n in (1, 4, 5, 3, 2, *range(6, 20))])
+        fits = lambda i: F.get(F.filter(sizes, lambda n: (i + n - 1 <= F.size(units)) & passes(F.regexp_replace(run(i, n), r"\D", ""))), F.lit(0))
+        found = F.filter(F.transform(F.sequence(F.lit(1), F.size(units)), lambda i: F.struct(i.alias("i"), fits(i).alias("n"))), lambda x: x.n.isNotNull())
+        begun = F.struct(F.lit(1).alias("at"), F.lit("").alias("out"))
+
+        def add(done, x):
+            marked = F.regexp_replace(run(x.i, x.n), r"^([ -]?)(.+)$", f"$1{mark}$2{mark}")
+            return F.when(x.i < done.at, done).otherwise(F.struct((x.i + x.n).alias("at"), F.concat(done.out, run(done.at, x.i - done.at), marked).alias("out")))
+
+        return F.aggregate(found, begun, add, lambda done: F.concat(done.out, run(done.at, F.size(units))))
+
+    def phones(pieces):
+        return F.array_join(F.transform(pieces, lambda x, i: F.when(i % 2 == 0, F.regexp_replace(x, PHONE, f"{mark}$0{mark}")).otherwise(x)), mark)
+
+    cards = let(F.regexp_extract_all(e, F.lit(r"[ -]?\d+"), F.lit(0)), of)
+    return F.split(let(F.split(cards, mark, -1), phones), mark, -1)
+
+
+def single(found: Column) -> Column:
+    """Entities, with those in runs of numbers instead of the runs."""
+    inner = lambda e: F.filter(broken(e), lambda x, i: i % 2 == 1)
+    return F.flatten(F.transform(found, lambda e: F.when(kind(e) == "number", inner(e)).otherwise(F.array(e))))
+
+
 def names(e: Column) -> Column:
     """The parts of a name without its title."""
     return F.split(F.regexp_replace(e, r"^\p{L}+\.? ", ""), "[ -]")
@@ -222,7 +256,7 @@ def written(e: Column, new: Column) -> Column:
 
 def attempts(docs: DataFrame, key: str, text: str = "text", most_rounds: int = 200) -> DataFrame:
     """(kind, norm, attempt) where the first attempt collides, over the whole corpus."""
-    found = docs.select(F.explode(entities(F.col(text))).alias("e")).distinct().select(F.explode(parts(F.col("e"))).alias("p")).select("p.*").distinct()
+    found = docs.select(F.explode(single(entities(F.col(text)))).alias("e")).distinct().select(F.explode(parts(F.col("e"))).alias("p")).select("p.*").distinct()
     now = stored(found.withColumn("attempt", F.lit(0)))
     for _ in range(most_rounds):
         tried = stored(now.withColumn("s", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"), key)))
@@ -251,17 +285,19 @@ def replace(docs: DataFrame, key: str, text: str = "text", count: str | None = N
         attempt = lambda p: F.lit(0)
     else:
         digest = F.sha2(F.col(text), 256)
-        where = docs.select(digest.alias("_digest"), F.explode(entities(F.col(text))).alias("e")).distinct()
+        where = docs.select(digest.alias("_digest"), F.explode(single(entities(F.col(text)))).alias("e")).distinct()
         where = where.select("_digest", F.explode(parts(F.col("e"))).alias("p")).select("_digest", "p.*").distinct().join(later, ["kind", "norm"])
         maps = where.groupBy("_digest").agg(F.map_from_entries(F.collect_list(F.struct(join(F.col("kind"), F.col("norm")), "attempt"))).alias("_attempts"))
         out = out.withColumn("_digest", digest).join(maps, "_digest", "left")
         attempt = lambda p: F.coalesce(F.try_element_at(F.col("_attempts"), join(p.kind, p.norm)), F.lit(0))
-    new = F.transform("_found", lambda e: let(F.transform(parts(e), lambda p: surrogate(p.kind, p.norm, attempt(p), key)), lambda s: written(e, s)))
+    swap = lambda e: let(F.transform(parts(e), lambda p: surrogate(p.kind, p.norm, attempt(p), key)), lambda s: written(e, s))
+    within = lambda e: F.array_join(F.transform(broken(e), lambda x, i: F.when(i % 2 == 1, swap(x)).otherwise(x)), "")
+    new = F.transform("_found", lambda e: F.when(kind(e) == "number", within(e)).otherwise(swap(e)))
     pieces = F.split(F.col(text), PATTERN, -1)
     whole = F.array_join(F.zip_with(pieces, F.concat(new, F.array(F.lit(""))), lambda a, b: F.concat(a, b)), "")
     out = out.withColumn(text, F.when(F.size("_found") > 0, whole).otherwise(F.col(text)))
     if count:
-        out = out.withColumn(count, F.size(F.filter("_found", lambda e: kind(e) != "number")).cast("long"))
+        out = out.withColumn(count, F.size(single(F.col("_found"))).cast("long"))
     return out.select(*columns, *[c for c in [count] if c and c not in columns])
 
 

@@ -80,5 +80,20 @@ def test_distinct_and_consistent(spark):
     assert s.select("kind", "s").distinct().count() == s.count() > 50
 
 
+def test_cards_beside_other_numbers(spark):
+    card, amex = "4111111111111111", "378282246310005"
+    texts = [f"{card} 12/27", "4111 1111 1111 1111 123", f"2 {card}", f"{card} 4012888888881881 99", f"2024 4111 1111 1111 1111 x {card} 12ab", f"3782 822463 10005-7 {amex} 5", f"524-555-5024 {card}", "524-555-5024 524-555-5025 12", "1 4111111111111112 20 30 44", "7" * 20_000 + " 1" * 2_000]
+    cards = [1, 1, 1, 2, 2, 2, 2, 2, 0, 0]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r for r in surrogates.replace(df, "k", count="n").collect()}
+    for i, (old, n) in enumerate(zip(texts, cards, strict=True)):
+        new = got[i].text
+        assert got[i].n == n and re.sub(r"\d", "0", new) == re.sub(r"\d", "0", old) and (new != old) == (n > 0)
+        for c in (card, "4111 1111 1111 1111", "4012888888881881", "3782 822463 10005", amex, "524-555-5024", "524-555-5025"):
+            assert c not in new
+    a, b = (re.sub(" ", "", x) for x in re.findall(r"(?<=2024 )[\d ]{19}|(?<=x )\d{16}", got[4].text))
+    assert a == b == got[0].text[:16] == got[6].text[-16:] and luhn(a) % 10 == 0 and got[0].text[16:] == " 12/27" and got[1].text[-3:] == "123" and got[2].text[:2] == "2 "
+
+
 def test_empty(spark):
     assert surrogates.replace(spark.createDataFrame([], "doc_id long, text string"), "k").count() == 0
