@@ -2,6 +2,9 @@
 
 Entities are e-mail and IPv4 addresses, telephone and card numbers, access keys,
 secrets that are assigned (password=..., token: ...) and names after a title.
+A secret has six characters or more of any sort and goes to the closing quote, or
+else to the next white space, without quotes, commas, stops and closing brackets
+at its end. All its characters are replaced.
 Each has a normal form: letter case, blanks and punctuation between the same
 digits don't matter, so all mentions of one thing get one surrogate, written in
 the format of each mention. A surrogate follows from a secret key and the normal
@@ -32,6 +35,7 @@ from plantrace.llm.common import drop_stored, stored, table
 MALE = ["Mr", "Herr", "Monsieur", "Señor", "Sr", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία"]
 SECRETS = r"(?i:password|passwd|pwd|secret|token|api[_-]?key)"
+VALUE = r"""(?:"(?:\\.|[^"\\\r\n]){6,}+(?=")|'(?:\\.|[^'\\\r\n]){6,}+(?=')|["']?[^\s"']\S{4,}[^\s"'.,;)\]}>])"""
 # First digits and lengths of card numbers
 ISSUERS = r"^(?:4\d{12}(?:\d{3}){0,2}|5[1-5]\d{14}|2[2-7]\d{14}|3[47]\d{13}|6(?:011|5\d\d|2\d\d)\d{12,15})$"
 BYTE = r"(?:25[0-5]|2[0-4]\d|1?\d?\d)"
@@ -42,7 +46,7 @@ PATTERN = "|".join([
     r"(?<![\p{L}\p{N}])(?=\d(?:[ -]?\d){12}\d*+(?![\p{L}\p{N}]))\d++(?:[ -]\d++(?![\p{L}\p{N}]))*+",
     PHONE,
     r"(?<![\p{L}\p{N}])AKIA[0-9A-Z]{16}(?![\p{L}\p{N}])",
-    rf"(?<![\p{{L}}\p{{N}}]){SECRETS} ?[=:] ?[\"']?[A-Za-z0-9+/_.-]{{6,128}}",
+    rf"(?<![\p{{L}}\p{{N}}]){SECRETS} ?[=:] ?{VALUE}",
     rf"(?<!\p{{L}})(?:{'|'.join(MALE + FEMALE)})\.? \p{{Lu}}\p{{L}}{{1,30}}+(?:[ -]\p{{Lu}}\p{{L}}{{1,30}}+)?",
 ])
 # by script: beginnings, middles and ends of last names; ends of male and female first names
@@ -74,9 +78,9 @@ def entities(text: Column) -> Column:
 def kind(e: Column) -> Column:
     def of(digits):
         return (
-            F.when(e.contains("@"), "email")
+            F.when(e.rlike(rf"^{SECRETS} ?[=:]"), "secret")
+            .when(e.contains("@"), "email")
             .when(e.rlike(r"^AKIA[0-9A-Z]{16}$"), "key")
-            .when(e.rlike(rf"^{SECRETS} ?[=:]"), "secret")
             .when(e.rlike(r"^\p{L}"), "name")
             .when(e.rlike(r"^\d+\.\d+\.\d+\.\d+$"), "ip")
             .when(e.rlike(r"^[+(]") | (F.length(digits) < 13), "phone")
@@ -153,11 +157,11 @@ def parts(e: Column) -> Column:
     return let(kind(e), of)
 
 
-def swapped(s: Column, seed: Column, hexadecimal: Column | None = None) -> Column:
-    """s with each letter and digit replaced by another of its kind."""
+def swapped(s: Column, seed: Column, hexadecimal: Column | None = None, rest: str | None = None) -> Column:
+    """s with each letter and digit replaced by another of its kind, all other characters by some of `rest` if given."""
     hexadecimal = F.lit(False) if hexadecimal is None else hexadecimal
 
-    def one(i):
+    def one(char, i):
         def of(c):
             return (
                 F.when(hexadecimal & c.rlike("[0-9a-f]"), "0123456789abcdef")
@@ -167,12 +171,12 @@ def swapped(s: Column, seed: Column, hexadecimal: Column | None = None) -> Colum
                 .when(c.rlike(r"\p{IsCyrillic}"), "абвгдежзиклмнопрстуфхцчшэюя")
                 .when(c.rlike(r"\p{IsGreek}"), "αβγδεζηθικλμνξοπρστυφχψω")
                 .when(c.rlike(r"\p{L}"), "àáâäèéêëìíîïñòóôöùúûü")
-                .otherwise(c)
+                .otherwise(c if rest is None else F.lit(rest))
             )
 
-        return let(of(F.substr(s, i, F.lit(1))), lambda chars: F.substr(chars, (F.pmod(F.xxhash64(seed, i), F.length(chars)) + 1).cast("int"), F.lit(1)))
+        return let(of(char), lambda chars: F.substr(chars, (F.pmod(F.xxhash64(seed, i + 1), F.length(chars)) + 1).cast("int"), F.lit(1)))
 
-    return F.when(F.length(s) > 0, F.array_join(F.transform(F.sequence(F.lit(1), F.greatest(F.length(s), F.lit(1))), one), "")).otherwise("")
+    return F.array_join(F.transform(F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0)), one), "")
 
 
 def check_digit(body: Column) -> Column:
@@ -218,7 +222,7 @@ def surrogate(k: Column, norm: Column, attempt: Column, key: str) -> Column:
         return (
             F.when(k == "email", email(seed))
             .when(k == "key", F.concat(F.lit("AKIA"), F.array_join(F.transform(F.sequence(F.lit(1), F.lit(16)), lambda i: pick(letters, F.xxhash64(seed, i))), "")))
-            .when(k == "secret", swapped(norm, seed, norm.rlike("^[0-9a-f]+$")))
+            .when(k == "secret", swapped(norm, seed, norm.rlike("^[0-9a-f]+$"), "!#$%&*+-/:=?@^_~"))
             .when(k == "ip", F.array_join(F.transform(F.sequence(F.lit(1), F.lit(4)), lambda i: (1 + F.pmod(F.xxhash64(seed, i), F.lit(254))).cast("string")), "."))
             .when(k == "phone", F.concat(F.substring_index(norm, "|", 1), F.lit("|"), swapped(F.substring_index(norm, "|", -1), seed)))
             .when(k == "card", let(card, lambda body: F.concat(body, check_digit(body))))

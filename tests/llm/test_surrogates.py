@@ -95,5 +95,21 @@ def test_cards_beside_other_numbers(spark):
     assert a == b == got[0].text[:16] == got[6].text[-16:] and luhn(a) % 10 == 0 and got[0].text[16:] == " 12/27" and got[1].text[-3:] == "123" and got[2].text[:2] == "2 "
 
 
+def test_whole_secrets_are_replaced(spark):
+    long, odd = "aB3_" * 50, "P@ssw0rd!23"
+    texts = [f'token="{long}" x', "password=hunter22!Xy9$tail x", f"password={odd}, then", f"pwd: '{odd} and more' x", "secret=" + "•" * 8, f"token={long * 200} x", 'token="open ended', f"(password={odd})", "password=" + "*" * 6]
+    got = [r.text for r in surrogates.replace(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "k").orderBy("doc_id").collect()]
+    values = [long, "hunter22!Xy9$tail", odd, f"{odd} and more", "•" * 8, long * 200, None, odd, "*" * 6]
+    for old, new, value in zip(texts, got, values, strict=True):
+        if value is None:
+            assert new == old  # four letters before white space and no closing quote
+            continue
+        before, after = old.split(value)
+        assert new.startswith(before) and new.endswith(after) and len(new) == len(old)
+        swapped = new[len(before) : len(new) - len(after)]
+        assert swapped != value and sum(a == b for a, b in zip(swapped, value, strict=True)) <= max(4, len(value) // 8) and value[-8:] not in new
+    assert got[2].split("=")[1][: len(odd)] == got[7].split("=")[1][: len(odd)]
+
+
 def test_empty(spark):
     assert surrogates.replace(spark.createDataFrame([], "doc_id long, text string"), "k").count() == 0
