@@ -78,7 +78,7 @@ def result_checks(spark: SparkSession, d: str) -> DataFrame:
     rows = []
     for trace, steps in faults.traces(spark).groupBy("trace").agg(F.sort_array(F.collect_list(F.struct("ord", "step", "in_plan", "out_plan"))).alias("s")).orderBy("trace").collect():
         made = [s.out_plan for s in steps if s.out_plan is not None]
-        bad = diagnose.locate_bad_step(spark, d, [steps[0].in_plan, *made]) if len(made) < 50 else None
+        bad = diagnose.locate_bad_step(spark, d, [steps[0].in_plan, *made])
         rows.append((trace, bad is None, None if bad is None else steps[bad - 1].step))
     return spark.createDataFrame(rows, "trace string, equal boolean, first_bad string")
 

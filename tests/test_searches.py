@@ -1,5 +1,6 @@
 from plantrace.operators import steps as S
-from plantrace.workloads import searches
+from plantrace.plans.ir import encode
+from plantrace.workloads import faults, searches
 
 SF = "/root/testdata/sf0.001"
 
@@ -18,6 +19,15 @@ def test_searches(spark):
     assert {r.trace for r in searches.result_checks(spark, SF).where("not equal").collect()} == {"f1_self_anti", "f3_union_prune"}
 
 
+def test_results_of_long_traces_are_checked(spark, monkeypatch):
+    plan = faults.ISSUES["issue_union_prune"]
+    wrong = faults.lose_branch(plan)
+    rows = [("long", i, "same" if i < 60 else "lose", 0, encode(plan), encode(plan if i < 60 else wrong)) for i in range(61)]
+    df = spark.createDataFrame(rows, "trace string, ord int, step string, loop int, in_plan string, out_plan string")
+    monkeypatch.setattr(faults, "traces", lambda _: df)
+    assert [tuple(r) for r in searches.result_checks(spark, SF).collect()] == [("long", False, "lose")]
+
+
 def test_hierarchy_and_plans_of_steps(spark):
     marks = [(1, 1, "batch"), (2, 1, "iteration"), (3, 1, "rule"), (4, -1, "rule"), (5, 1, "rule2"), (6, -1, "rule2"), (7, -1, "iteration"), (8, -1, "batch"), (9, 1, "batch2"), (10, -1, "batch2")]
     df = spark.createDataFrame([("t", *m) for m in marks], "trace string, ord long, mark int, name string")
