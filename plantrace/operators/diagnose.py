@@ -159,7 +159,8 @@ def locate_bad_step(spark: SparkSession, sf_dir: str, plans: list[str]) -> int |
 def classify(findings: DataFrame) -> DataFrame:
     """Findings with their symptom."""
     d = F.col("detector")
-    symptom = F.when(d.isin("invalid"), "invalid plan").when(d.isin("unexplained", "lost_subtree", "self_predicate"), "wrong rows").when(d.isin("unfinished", "growth"), "crash").when(d.isin("noop"), "redundant").otherwise("sub-optimal")
+    undecided = (d == "unexplained") & F.col("evidence").endswith(" BUDGET")  # out of time is no proof
+    symptom = F.when(undecided, "undecided").when(d.isin("invalid"), "invalid plan").when(d.isin("unexplained", "lost_subtree", "self_predicate"), "wrong rows").when(d.isin("unfinished", "growth"), "crash").when(d.isin("noop"), "redundant").otherwise("sub-optimal")
     return findings.withColumn("symptom", symptom)
 
 

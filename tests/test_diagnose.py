@@ -35,3 +35,11 @@ def test_results_and_the_first_bad_step(spark, steps, trace):
         assert bad is None
     else:
         assert rows[bad - 1].step in ("push_anti_join", "filter_pushdown")
+
+
+def test_searches_that_ran_out_are_undecided(spark, steps):
+    f1 = steps.where("trace = 'f1_self_anti'")
+    got = {r.evidence.split()[-1]: r.symptom for r in diagnose.classify(diagnose.unexplained(f1, seconds=0)).collect()}
+    assert got["BUDGET"] == "undecided" and got.get("UNREACHABLE", "wrong rows") == "wrong rows"
+    proven = spark.createDataFrame([("t", "transformation", "unexplained", 1, "push UNREACHABLE")], "trace string, family string, detector string, ord int, evidence string")
+    assert diagnose.classify(proven).first().symptom == "wrong rows"
