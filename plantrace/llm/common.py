@@ -21,6 +21,8 @@ def shared_dir(spark: SparkSession) -> str:
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isDefined():
         return jsc.getCheckpointDir().get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and the executors share")
     where = tempfile.mkdtemp(prefix="plantrace-")
     spark.sparkContext.setCheckpointDir(where)
     return where
@@ -44,8 +46,15 @@ def drop_stored(df: DataFrame) -> None:
             p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def hidden(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """df with its columns under names that clash with none of an operator's own, and those names by column."""
+    plain = {c: f"_in{i}" for i, c in enumerate(df.columns)}
+    return df.toDF(*plain.values()), plain
+
+
 def map_texts(df: DataFrame, text: str, compute, new: str, keep: list[str] | None = None, make=None) -> DataFrame:
-    """df's columns `keep` (all if None) and the columns of the DDL `new`.
+    """df's columns `keep` (all if None) and the columns of the DDL `new`, which
+    replace those of df with the same names.
 
     compute(texts) gets a list of whole texts (None for null), a few hundred at a
     time, and returns one list or array for each new column. With make, a task
@@ -53,11 +62,10 @@ def map_texts(df: DataFrame, text: str, compute, new: str, keep: list[str] | Non
     """
     from pyspark.sql.types import StructField, StructType
 
-    names = list(dict.fromkeys(keep if keep is not None else df.columns))
-    sent = df.select(*[df[c] for c in names], df[text].alias("_whole_text"))
     added = StructType.fromDDL(new)
-    kept = StructType([StructField(f.name, f.dataType, True) for f in sent.schema if f.name in names and f.name != "_whole_text"])
-    schema = StructType(kept.fields + added.fields)
+    names = [c for c in dict.fromkeys(keep if keep is not None else df.columns) if c not in added.names]
+    sent = df.select(*[df[c].alias(f"_{i}") for i, c in enumerate(names)], df[text].alias("_text"))
+    schema = StructType([StructField(c, df.schema[c].dataType, True) for c in names] + added.fields)
 
     def run(batches):
         import pyarrow as pa

@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import map_texts, table
+from plantrace.llm.common import hidden, map_texts, table
 
 #: Lower-cases A-Z, keeps a-z, 0-9 and bytes of non-ASCII characters; all else is a space.
 WORD_BYTES = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or 48 <= b <= 57 or b >= 128 else 32 for b in range(256))
@@ -154,7 +154,9 @@ def find(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str =
     occurrence of an item's window), hits (starts and ends of the stretches,
     merged) and items (ids with a window in the document, sorted as strings)."""
     key_type = items.schema[item_key].dataType.simpleString()
-    keep = list(keep if keep is not None else docs.columns)
+    names = list(keep if keep is not None else docs.columns)
+    docs, plain = hidden(docs)
+    text, keep = plain[text], [plain[c] for c in names]
     out = docs.withColumns({"n_words": F.lit(None).cast("bigint"), "hits": F.lit(None).cast("array<bigint>"), "items": F.lit(None).cast(f"array<{key_type}>")})
 
     def merged(spans: list[int]) -> list[int]:
@@ -176,9 +178,9 @@ def find(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str =
             found = [index.search(t) for t in texts]
             return [f[0] for f in found], [merged(f[1]) for f in found], [f[2] for f in found]
 
-        names = f"_n{k} bigint, _h{k} array<bigint>, _i{k} array<{key_type}>"
+        new = f"_n{k} bigint, _h{k} array<bigint>, _i{k} array<{key_type}>"
         carry = [c for c in out.columns if c in keep or c in ("n_words", "hits", "items") or c == text]
-        out = map_texts(out, text, compute, names, carry, lambda sent=sent: sent.value)
+        out = map_texts(out, text, compute, new, carry, lambda sent=sent: sent.value)
         out = out.withColumns({
             "n_words": F.col(f"_n{k}"),
             "hits": F.concat(F.coalesce("hits", F.array().cast("array<bigint>")), f"_h{k}"),
@@ -192,15 +194,15 @@ def find(docs: DataFrame, items: DataFrame, text: str = "text", item_key: str =
         out = out.withColumn("hits", F.when(F.size("hits") > 2, join("hits")).otherwise(F.col("hits")))
         out = out.withColumn("items", F.array_sort("items", lambda a, b: F.when(a.cast("string") < b.cast("string"), -1).when(a.cast("string") > b.cast("string"), 1).otherwise(0)))
     n_hit = F.aggregate(F.sequence(F.lit(0), F.size("hits") - 1), F.lit(0).cast("bigint"), lambda s, i: s + F.when(i % 2 == 1, F.element_at("hits", i + 1)).otherwise(-F.element_at("hits", i + 1)))
-    return out.withColumn("n_hit", F.when(F.size("hits") > 0, n_hit).otherwise(F.lit(0).cast("bigint"))).select(*keep, "n_words", "n_hit", "hits", "items")
+    added = ["n_words", "n_hit", "hits", "items"]  # instead of columns of docs with these names
+    out = out.withColumn("n_hit", F.when(F.size("hits") > 0, n_hit).otherwise(F.lit(0).cast("bigint")))
+    return out.select(*[F.col(plain[c]).alias(c) for c in names if c not in added], *added)
 
 
 def clean(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
     """The documents in which no item has a window."""
-    marked = docs.select(*docs.columns)
-    plain = {c: f"_in{i}" for i, c in enumerate(docs.columns)}  # input columns may be named like those added
+    marked, plain = hidden(docs)  # input columns may be named like those added
     text = options.pop("text", "text")
-    marked = marked.withColumnsRenamed(plain)
     found = find(marked, items, text=plain[text], **options)
     return found.where("n_hit = 0").select(*[F.col(v).alias(c) for c, v in plain.items()])
 

@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import table
+from plantrace.llm.common import hidden, table
 
 
 def jump(keys: np.ndarray, shards: int) -> np.ndarray:
@@ -47,14 +47,17 @@ def assign(df: DataFrame, key: str, shards: int, buckets: int = 256) -> DataFram
     `buckets` hash buckets, and each bucket starts where the one before it ends,
     so no task sees a whole shard. The table of starts has shards x buckets rows,
     which bounds what is broadcast."""
-    bucket = F.pmod(F.xxhash64(F.lit("slot"), F.col(key)), F.lit(buckets)).cast("int")
-    placed = df.withColumns({"shard": jump_column(F.col(key), shards), "grown_shard": jump_column(F.col(key), shards + 1), "_bucket": bucket})
-    sizes = df.select(jump_column(F.col(key), shards).alias("shard"), bucket.alias("_bucket")).groupBy("shard", "_bucket").agg(F.count("*").alias("_n"))
+    rows, plain = hidden(df)
+    hashed = F.col(plain[key])
+    bucket = F.pmod(F.xxhash64(F.lit("slot"), hashed), F.lit(buckets)).cast("int")
+    placed = rows.withColumns({"shard": jump_column(hashed, shards), "grown_shard": jump_column(hashed, shards + 1), "_bucket": bucket})
+    sizes = rows.select(jump_column(hashed, shards).alias("shard"), bucket.alias("_bucket")).groupBy("shard", "_bucket").agg(F.count("*").alias("_n"))
     before = Window.partitionBy("shard").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = sizes.select("shard", "_bucket", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
-    order = Window.partitionBy("shard", "_bucket").orderBy(*[F.col(c) for c in df.columns if not dict(df.dtypes)[c].startswith("map")])
-    numbered = placed.withColumn("_row", F.row_number().over(order) - 1)
-    return numbered.join(F.broadcast(starts), ["shard", "_bucket"]).withColumn("slot", F.col("_start") + F.col("_row")).drop("_bucket", "_row", "_start")
+    order = Window.partitionBy("shard", "_bucket").orderBy(*[F.col(c) for c, t in rows.dtypes if not t.startswith("map")])
+    numbered = placed.withColumn("_row", F.row_number().over(order) - 1).join(F.broadcast(starts), ["shard", "_bucket"])
+    new = ["shard", "slot", "grown_shard"]
+    return numbered.withColumn("slot", F.col("_start") + F.col("_row")).select(*[F.col(v).alias(c) for c, v in plain.items() if c not in new], *new)
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:

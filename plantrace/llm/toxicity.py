@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import bounded_sample, map_texts, stored, table
+from plantrace.llm.common import bounded_sample, hidden, map_texts, stored, table
 from plantrace.llm.decontaminate import words
 
 CATEGORIES = ["abusive", "dense", "toxic"]
@@ -152,8 +152,8 @@ def score(docs: DataFrame, model: Model | None, keep: list[str], text: str = "te
 def keep_civil(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The documents that the chain doesn't find toxic, with their columns."""
     model = fit(docs, labels, key, text)
-    plain = {c: f"_in{i}" for i, c in enumerate(docs.columns)}
-    scored = score(docs.withColumnsRenamed(plain), model, list(plain.values()), plain[text])
+    rows, plain = hidden(docs)
+    scored = score(rows, model, list(plain.values()), plain[text])
     return scored.where("not is_toxic").select(*[F.col(v).alias(c) for c, v in plain.items()])
 
 
