@@ -17,20 +17,25 @@ its blanks and hyphens are looked for); names keep
 title, script (Latin, Cyrillic or Greek), number of parts and the gender that the
 title tells, first and last names being replaced each on its own.
 
-Distinct things stay distinct, and no surrogate is a thing that the corpus has:
-the normal forms of the whole corpus are tried in rounds, and what collides takes
-a later attempt. The table of attempts beyond the first, nearly always empty, is
-joined by digest of the text, not broadcast.
-
-Null texts stay null; texts without entities stay as they are.
+Surrogates of one format are a keyed permutation of that format's values, so
+distinct things stay distinct however many there are (names and unusual characters
+have no such space: see attempts()). No surrogate is a thing that the corpus has, as
+far as the format has other values: the normal forms of the whole corpus are compared
+with their surrogates, and what meets takes a later attempt. The table of attempts
+beyond the first, nearly always empty, is joined by digest of the text, not broadcast.
+
+Null texts stay null; texts without entities stay as they are. Columns may have any
+names; `count` replaces one of that name.
 """
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from plantrace.llm.common import drop_stored, stored, table
+from plantrace.llm.common import drop_stored, hidden, stored, table
 
 MALE = ["Mr", "Herr", "Monsieur", "Señor", "Sr", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία"]
@@ -157,26 +162,56 @@ def parts(e: Column) -> Column:
     return let(kind(e), of)
 
 
-def swapped(s: Column, seed: Column, hexadecimal: Column | None = None, rest: str | None = None) -> Column:
-    """s with each letter and digit replaced by another of its kind, all other characters by some of `rest` if given."""
-    hexadecimal = F.lit(False) if hexadecimal is None else hexadecimal
+MARKS = "!#$%&*+-/:=?@^_~"
+BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+OCTETS = "".join(map(chr, range(256)))
+
+
+def alphabet(c: Column, k: Column, hexadecimal: Column) -> Column:
+    """The characters that may stand for c in a thing of kind k: those of its sort, of all marks in
+    secrets, of access keys' own, or of all 256 where a character is a byte of an address."""
+    return (
+        F.when(k == "ip", OCTETS)
+        .when(k == "key", BASE32)
+        .when(hexadecimal & c.rlike("[0-9a-f]"), "0123456789abcdef")
+        .when(c.rlike("[0-9]"), "0123456789")
+        .when(c.rlike("[a-z]"), "abcdefghijklmnopqrstuvwxyz")
+        .when(c.rlike("[A-Z]"), "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+        .when(c.rlike(r"\p{IsCyrillic}"), "абвгдежзиклмнопрстуфхцчшэюя")
+        .when(c.rlike(r"\p{IsGreek}"), "αβγδεζηθικλμνξοπρστυφχψω")
+        .when(c.rlike(r"\p{L}"), "àáâäèéêëìíîïñòóôöùúûü")
+        .when(k == "secret", MARKS)
+        .otherwise(c)
+    )
+
+
+ROUNDS = 4
+
 
-    def one(char, i):
-        def of(c):
-            return (
-                F.when(hexadecimal & c.rlike("[0-9a-f]"), "0123456789abcdef")
-                .when(c.rlike("[0-9]"), "0123456789")
-                .when(c.rlike("[a-z]"), "abcdefghijklmnopqrstuvwxyz")
-                .when(c.rlike("[A-Z]"), "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
-                .when(c.rlike(r"\p{IsCyrillic}"), "абвгдежзиклмнопрстуфхцчшэюя")
-                .when(c.rlike(r"\p{IsGreek}"), "αβγδεζηθικλμνξοπρστυφχψω")
-                .when(c.rlike(r"\p{L}"), "àáâäèéêëìíîïñòóôöùúûü")
-                .otherwise(c if rest is None else F.lit(rest))
-            )
+def permuted(s: Column, seed: Column, k: Column) -> Column:
+    """A keyed permutation of the strings with the same sorts of characters at the same
+    places: an alternating Feistel network, in which every second character moves on
+    in its alphabet by a digest of all the others. Strings whose characters are all in
+    their alphabets stay distinct. Other characters first become some of the alphabet."""
 
-        return let(of(char), lambda chars: F.substr(chars, (F.pmod(F.xxhash64(seed, i + 1), F.length(chars)) + 1).cast("int"), F.lit(1)))
+    def network(chars, alphabets):
+        own = lambda i: F.get(alphabets, i)
+        placed = lambda number, i: F.substr(own(i), (F.pmod(number, F.length(own(i))) + 1).cast("int"), F.lit(1))
 
-    return F.array_join(F.transform(F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0)), one), "")
+        def one_round(now, r):
+            others = F.array_join(F.filter(now, lambda c, i: i % 2 != r % 2), "")
+            moved = lambda digest: F.transform(now, lambda c, i: F.when(i % 2 == r % 2, placed(F.xxhash64(digest, i) + F.instr(own(i), c), i)).otherwise(c))
+            return let(F.sha2(F.concat_ws("\0", seed, r.cast("string"), others), 256), moved)
+
+        usual = F.transform(chars, lambda c, i: F.when(F.instr(own(i), c) > 0, c).otherwise(placed(F.xxhash64(seed, s, i), i)))
+        return F.array_join(F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), usual, one_round), "")
+
+    sorts = lambda hexadecimal: lambda chars: let(F.transform(chars, lambda c: alphabet(c, k, hexadecimal)), lambda alphabets: network(chars, alphabets))
+    return let((k == "secret") & s.rlike("^[0-9a-f]{16,}$"), lambda hexadecimal: let(characters(s), sorts(hexadecimal)))
+
+
+def characters(s: Column) -> Column:
+    return F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0))
 
 
 def check_digit(body: Column) -> Column:
@@ -197,39 +232,60 @@ def pool(norm: Column, which: int) -> Column:
     return F.when(norm.rlike(r"\p{IsCyrillic}"), of["Cyrillic"]).when(norm.rlike(r"\p{IsGreek}"), of["Greek"]).otherwise(of["Latin"])
 
 
+TRIES = 8  # after so many attempts a thing with a place of its own keeps its first surrogate
+
+
+def body(k: Column, norm: Column) -> Column:
+    """What of a normal form gets permuted; a byte of an address is a character."""
+    return (
+        F.when(k == "email", F.substring_index(norm, "@", 1))
+        .when(k == "phone", F.substring_index(norm, "|", -1))
+        .when(k == "card", F.substr(norm, F.lit(2), F.length(norm) - 2))
+        .when(k == "key", F.substr(norm, F.lit(5), F.lit(16)))
+        .when(k == "ip", F.array_join(F.transform(F.split(norm, r"\."), lambda x: F.char(x.cast("int"))), ""))
+        .otherwise(norm)
+    )
+
+
+def may_meet(k: Column, norm: Column) -> Column:
+    """Whether two normal forms of kind k may have one surrogate: names, and what has unusual characters."""
+    host = F.when(k == "email", F.regexp_extract(norm, r"@(.*)\.", 1)).otherwise("")
+    odd = lambda chars: F.exists(chars, lambda c: F.instr(alphabet(c, k, F.lit(False)), c) == 0)
+    return k.isin("male", "female", "surname") | odd(characters(F.concat(body(k, norm), host)))
+
+
 def surrogate(k: Column, norm: Column, attempt: Column, key: str) -> Column:
     """The normal form of the surrogate of (kind, normal form)."""
     hashed = lambda *of: F.sha2(F.concat_ws("\0", F.lit(key), *of), 256)
+    again = attempt.cast("string")
 
-    def email(seed):
-        def of(domain):
-            top = F.concat(F.lit("."), F.substring_index(domain, ".", -1))
-            host = F.substr(domain, F.lit(1), F.length(domain) - F.length(top))
-            return F.concat(swapped(F.substring_index(norm, "@", 1), seed), F.lit("@"), let(hashed(F.lit("domain"), domain), lambda shared: swapped(host, shared)), top)
+    def name(seed):
+        n = lambda *i: F.xxhash64(seed, *i)
 
-        return let(F.substring_index(norm, "@", -1), of)
+        def of(begin, middle):
+            end = F.when(k == "male", pool(norm, 3)).when(k == "female", pool(norm, 4)).otherwise(pool(norm, 2))
+            longer = F.transform(F.sequence(F.lit(1), F.least(attempt, F.lit(TRIES))), lambda i: F.concat(pick(begin, n(F.lit(4), i)), pick(middle, n(F.lit(5), i))))
+            grown = F.when(attempt > 0, F.array_join(longer, "")).otherwise("")  # longer names after a collision
+            return F.concat(pick(begin, n(F.lit(1))), pick(middle, n(F.lit(2))), grown, pick(end, n(F.lit(3))))
 
-    def name(seed):
-        n = lambda i: F.xxhash64(seed, F.lit(i))
-        end = F.when(k == "male", pool(norm, 3)).when(k == "female", pool(norm, 4)).otherwise(pool(norm, 2))
-        more = F.when(attempt > 0, pick(pool(norm, 0), n(4))).otherwise("")  # longer names after a collision
-        much = F.when(attempt > 8, F.concat(pick(pool(norm, 0), n(5)), pick(pool(norm, 1), n(6)))).otherwise("")
-        return F.concat(pick(pool(norm, 0), n(1)), pick(pool(norm, 1), n(2)), more, much, pick(end, n(3)))
-
-    def of(seed):
-        letters = F.split(F.lit("A B C D E F G H I J K L M N O P Q R S T U V W X Y Z 2 3 4 5 6 7"), " ")
-        card = F.concat(F.substr(norm, F.lit(1), F.lit(1)), swapped(F.substr(norm, F.lit(2), F.length(norm) - 2), seed))
+        return let(pool(norm, 0), lambda begin: let(pool(norm, 1), lambda middle: of(begin, middle)))
+
+    def formed(new):
+        # what may meet, and still does, gets longer
+        more = F.when((attempt > TRIES) & may_meet(k, norm), F.substr(F.translate(hashed(k, norm, again), "0123456789", "ghijklmnop"), F.lit(1), F.least(attempt, F.lit(32)))).otherwise("")
+        host = F.regexp_extract(norm, r"@(.*)\.", 1)
+        domain = F.concat(permuted(host, hashed(F.lit("domain")), k), F.lit("."), F.substring_index(norm, ".", -1))
         return (
-            F.when(k == "email", email(seed))
-            .when(k == "key", F.concat(F.lit("AKIA"), F.array_join(F.transform(F.sequence(F.lit(1), F.lit(16)), lambda i: pick(letters, F.xxhash64(seed, i))), "")))
-            .when(k == "secret", swapped(norm, seed, norm.rlike("^[0-9a-f]+$"), "!#$%&*+-/:=?@^_~"))
-            .when(k == "ip", F.array_join(F.transform(F.sequence(F.lit(1), F.lit(4)), lambda i: (1 + F.pmod(F.xxhash64(seed, i), F.lit(254))).cast("string")), "."))
-            .when(k == "phone", F.concat(F.substring_index(norm, "|", 1), F.lit("|"), swapped(F.substring_index(norm, "|", -1), seed)))
-            .when(k == "card", let(card, lambda body: F.concat(body, check_digit(body))))
-            .otherwise(name(seed))
+            F.when(k == "email", F.concat(new, more, F.lit("@"), domain))
+            .when(k == "secret", F.concat(new, more))
+            .when(k == "phone", F.concat(F.substring_index(norm, "|", 1), F.lit("|"), new))
+            .when(k == "key", F.concat(F.lit("AKIA"), new))
+            .when(k == "ip", F.array_join(F.transform(characters(new), lambda c: F.ascii(c).cast("string")), "."))
+            .otherwise(let(F.concat(F.substr(norm, F.lit(1), F.lit(1)), new), lambda digits: F.concat(digits, check_digit(digits))))
         )
 
-    return let(hashed(k, norm, attempt.cast("string")), of)
+    of_domain = F.when(k == "email", F.substring_index(norm, "@", -1)).otherwise("")
+    return F.when(k.isin("male", "female", "surname"), let(hashed(k, norm, again), name)).otherwise(let(let(hashed(k, of_domain, again), lambda seed: permuted(body(k, norm), seed, k)), formed))
 
 
 def written(e: Column, new: Column) -> Column:
@@ -258,32 +314,42 @@ def written(e: Column, new: Column) -> Column:
     return let(kind(e), of)
 
 
-def attempts(docs: DataFrame, key: str, text: str = "text", most_rounds: int = 200) -> DataFrame:
-    """(kind, norm, attempt) where the first attempt collides, over the whole corpus."""
+def attempts(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
+    """(kind, norm, attempt) where the first attempt collides, over the whole corpus.
+
+    First surrogates of things with a format of their own are distinct as they are; they take
+    another attempt only where the surrogate is a thing that the corpus has. After TRIES of these
+    the format's values are nearly all taken: what is left goes back to its first surrogate,
+    which no other thing has, though the corpus has it as a value. Others (names, unusual
+    characters) get longer with each attempt, so that rounds soon end."""
     found = docs.select(F.explode(single(entities(F.col(text)))).alias("e")).distinct().select(F.explode(parts(F.col("e"))).alias("p")).select("p.*").distinct()
-    now = stored(found.withColumn("attempt", F.lit(0)))
-    for _ in range(most_rounds):
+    now = stored(found.withColumns({"attempt": F.lit(0), "loose": may_meet(F.col("kind"), F.col("norm")), "settled": F.lit(False)}))
+    for k in itertools.count(1):
         tried = stored(now.withColumn("s", surrogate(F.col("kind"), F.col("norm"), F.col("attempt"), key)))
-        # the first of those with one surrogate has it, unless it is a real thing's
-        claimed = tried.groupBy("kind", "s").agg(F.min(F.struct("attempt", "norm")).alias("first"), F.count("*").alias("n")).where("n > 1").select("kind", "s", F.col("first.norm").alias("first"))
-        losers = tried.join(claimed, ["kind", "s"]).where("norm <> first").select("kind", "norm")
+        # of those with one surrogate the first has it, unless it is a real thing's; who keeps a first surrogate for good comes first
+        claim = F.struct(~F.col("settled"), "attempt", "loose", "norm")
+        claimed = tried.groupBy("kind", "s").agg(F.min(claim).alias("first"), F.count("*").alias("n")).where("n > 1").select("kind", "s", F.col("first.norm").alias("first"))
+        losers = tried.join(claimed, ["kind", "s"]).where("norm <> first and not settled").select("kind", "norm")
         real = now.select("kind", F.col("norm").alias("s"))
-        losers = stored(losers.union(tried.join(real, ["kind", "s"]).select("kind", "norm")).distinct().withColumn("again", F.lit(1)))
+        losers = stored(losers.union(tried.where("not settled").join(real, ["kind", "s"]).select("kind", "norm")).distinct().withColumn("again", F.lit(1)))
         drop_stored(tried)
         if losers.isEmpty():
             drop_stored(losers)
-            return now.where("attempt > 0")
-        after = stored(now.join(losers, ["kind", "norm"], "left").select("kind", "norm", (F.col("attempt") + F.coalesce("again", F.lit(0))).alias("attempt")))
+            return now.where("attempt > 0").select("kind", "norm", "attempt")
+        last = (F.lit(k) >= TRIES) & ~F.col("loose") & F.col("again").isNotNull()
+        attempt = F.when(last, 0).otherwise(F.col("attempt") + F.coalesce("again", F.lit(0)))
+        after = stored(now.join(losers, ["kind", "norm"], "left").select("kind", "norm", attempt.alias("attempt"), "loose", (F.col("settled") | last).alias("settled")))
         drop_stored(now)
         drop_stored(losers)
         now = after
-    raise RuntimeError("the surrogates still collide; use another key")
 
 
 def replace(docs: DataFrame, key: str, text: str = "text", count: str | None = None) -> DataFrame:
     """docs with the entities of `text` replaced; with `count`, a column of that name has their number."""
+    docs, plain = hidden(docs)
+    name, text = text, plain[text]
     later = attempts(docs, key, text)
-    columns, out = docs.columns, docs.withColumn("_found", entities(F.col(text)))
+    out = docs.withColumn("_found", entities(F.col(text)))
     join = lambda k, n: F.concat_ws("\0", k, n)
     if later.isEmpty():
         attempt = lambda p: F.lit(0)
@@ -295,18 +361,23 @@ def replace(docs: DataFrame, key: str, text: str = "text", count: str | None = N
         out = out.withColumn("_digest", digest).join(maps, "_digest", "left")
         attempt = lambda p: F.coalesce(F.try_element_at(F.col("_attempts"), join(p.kind, p.norm)), F.lit(0))
     swap = lambda e: let(F.transform(parts(e), lambda p: surrogate(p.kind, p.norm, attempt(p), key)), lambda s: written(e, s))
-    within = lambda e: F.array_join(F.transform(broken(e), lambda x, i: F.when(i % 2 == 1, swap(x)).otherwise(x)), "")
-    new = F.transform("_found", lambda e: F.when(kind(e) == "number", within(e)).otherwise(swap(e)))
+    # a run of numbers in pieces, of which every second is a thing; another entity is the one thing itself
+    things = lambda e: F.when(kind(e) == "number", broken(e)).otherwise(F.array(F.lit(""), e))
+    new = F.transform("_found", lambda e: F.array_join(F.transform(things(e), lambda x, i: F.when(i % 2 == 1, swap(x)).otherwise(x)), ""))
     pieces = F.split(F.col(text), PATTERN, -1)
     whole = F.array_join(F.zip_with(pieces, F.concat(new, F.array(F.lit(""))), lambda a, b: F.concat(a, b)), "")
     out = out.withColumn(text, F.when(F.size("_found") > 0, whole).otherwise(F.col(text)))
-    if count:
-        out = out.withColumn(count, F.size(single(F.col("_found"))).cast("long"))
-    return out.select(*columns, *[c for c in [count] if c and c not in columns])
+    added = [F.size(single(F.col("_found"))).cast("long").alias(count)] if count else []
+    return out.select(*[F.col(v).alias(c) for c, v in plain.items() if c != count or c == name], *added)
 
 
-def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return replace(table(spark, sf_dir, "documents").select("doc_id", "text"), KEY, count="n_entities")
+KEY, KEY_CONF = "a corpus has its own secret here", "spark.plantrace.surrogates.key"
 
 
-KEY = "a corpus has its own secret here"
+def own_key(spark: SparkSession) -> str:
+    """The session's secret; without one (tests, trials) a constant that is none."""
+    return spark.conf.get(KEY_CONF, KEY)
+
+
+def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return replace(table(spark, sf_dir, "documents").select("doc_id", "text"), own_key(spark), count="n_entities")

@@ -53,6 +53,43 @@ def test_collisions_take_another_attempt(spark):
     assert len(set(got)) == len(people) and not set(got) & {p[3:] for p in people}
 
 
+def test_permutation_of_a_whole_format(spark):
+    """All strings of one format become each other, in one pass."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    octets = "".join(map(chr, range(256)))
+    for texts, k in (([a + b for a in letters for b in letters], "email"), ([str(i).zfill(3) for i in range(1000)], "phone"), (list(letters), "secret"), ([a + b for a in octets for b in octets[:9]], "ip")):
+        df = spark.createDataFrame([(t,) for t in texts], "t string").repartition(3)
+        got = {r.t: r.s for r in df.select("t", surrogates.permuted(F.col("t"), F.lit("s"), F.lit(k)).alias("s")).collect()}
+        assert len(set(got.values())) == len(texts) and sum(a == b for a, b in got.items()) <= max(3, len(texts) // 50)
+        assert k == "ip" or sorted(got.values()) == sorted(texts)
+
+
+def test_dense_formats_stay_distinct(spark):
+    """Every value of the format is a real one: one-letter mailboxes of one domain and of all one-letter domains, short extensions."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    texts = [f"to {a}@host.example.org now" for a in letters] + [f"to {a}@{b}.org now" for a in letters for b in letters] + [f"ab 55-{i:03d}-{j:03d} now" for i in range(12) for j in range(100)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.text for r in surrogates.replace(df, "k").collect()}
+    assert len(set(got.values())) == len(texts)
+    first = [got[i] for i in range(26)]
+    assert len({x.split("@")[1] for x in first}) == 1 and not any("host.example" in x for x in first)
+    assert all(re.fullmatch(r"to [a-z]@[a-z]\.org now", got[i]) for i in range(26, 26 + 676))
+    assert all(re.fullmatch(r"ab \d\d-\d{3}-\d{3} now", got[i]) for i in range(26 + 676, len(texts)))
+
+
+def test_unusual_characters_stay_distinct(spark):
+    """Letters that no alphabet has, more of them than the alphabet that stands for them."""
+    texts = [f"to {chr(0x4E00 + i)}@host.example.org now" for i in range(120)]
+    got = [r.text for r in surrogates.replace(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "k").collect()]
+    assert len(set(got)) == 120 and not set(got) & set(texts)
+
+
+def test_clashing_columns(spark):
+    df = spark.createDataFrame([(1, "a@b.com", 2, 3, "d")], "_found long, text string, _attempts int, n int, _digest string")
+    row = surrogates.replace(df, "k", count="n").first()
+    assert row.asDict().keys() == {"_found", "text", "_attempts", "n", "_digest"} and (row._found, row._attempts, row._digest, row.n) == (1, 2, "d", 1) and row.text != "a@b.com"
+
+
 def test_query(spark):
     sf = "/root/testdata/sf0.01"
     got = {r.doc_id: r for r in surrogates.op10(spark, sf).collect()}
