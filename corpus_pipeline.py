@@ -31,7 +31,7 @@ def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def private(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces personal data; n_chars follows where a text has changed."""
-    out = surrogates.replace(docs, surrogates.KEY, count="_replaced")
+    out = surrogates.replace(docs, surrogates.own_key(spark), count="_replaced")
     return out.withColumn("n_chars", F.when(F.col("_replaced") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
 
 
