@@ -4,9 +4,11 @@ Words, and an end of text, get classes by frequency: the most frequent have one
 each, bins of about equal mass of roots hold the others, rare words share the last
 class. P(word | history) = P(class | history) * P(word | class, history), both by a
 softmax on the recurrent state, the second over the words of the target's class
-only. The network reads words: a class's gates and a word's vector, which is also
-the word's row in the softmax of its class. Rare and unseen words are one symbol
-to the network and share the last class by add-one counts.
+only. The network reads words by their vectors, which are also the words' rows in
+the softmax of their class. It knows the LEARNED most frequent words so; the next,
+up to `head`, are TAIL bins, each one symbol and class to the network, whose words
+share its probability by their counts, and so do the rare ones by add-one counts. What
+is learned of a word costs time for every token, hence the limit.
 
 Counts come from all training documents. Training reads every training document
 once, in two rounds over disjoint parts: each task runs truncated backpropagation
@@ -30,10 +32,12 @@ from collections import Counter
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
-from plantrace.llm.common import stored, table
+from plantrace.llm.common import drop_stored, stored, table
 
-HEAD, CLASSES, SINGLE, HIDDEN, WINDOW, LANES = 150_000, 256, 20, 16, 16, 512
+HEAD, LEARNED, CLASSES, SINGLE, TAIL, HIDDEN, WINDOW, LANES = 150_000, 4096, 48, 16, 8, 16, 16, 512
 END = 0  # the end of a text, as class and as symbol
 BLOCK = 4096  # parameters that travel together
 CHUNK = 4_000_000  # tokens that a task packs at once
@@ -47,51 +51,62 @@ class Words:
     """The class of every symbol (ascending), and where the symbols of each class begin."""
 
     def __init__(self, of: np.ndarray, share: np.ndarray):
-        self.of, self.share = of, share.astype(np.float32)  # share: log of a word's part of its class's occurrences
+        self.of, self.share = of, share.astype(np.float32)  # share: log of a symbol's part of its class's occurrences
         self.first = np.searchsorted(of, np.arange(CLASSES + 1))
         self.several = np.diff(self.first) > 1
 
     def groups(self, y: np.ndarray):
-        """Places of the targets whose class has several words, by word, and where each class begins there."""
-        at = np.flatnonzero(self.several[self.of[y]])
-        at = at[np.argsort(y[at], kind="stable")]
-        return at, np.searchsorted(y[at], self.first)
+        """Places of the targets whose class has several symbols, by symbol, and where each class begins there."""
+        at = np.flatnonzero(self.several.take(self.of).take(y))
+        at = at.take(np.argsort(y.take(at).astype(np.uint16), kind="stable"))
+        return at, np.searchsorted(y.take(at), self.first)
 
 
 class Vocabulary:
-    """Head words with count and class; classes with their mass. Symbols: the end, head words by count, rare words."""
+    """Head words with their count. Symbols: the end; words that the network learns, by count; bins of the
+    other head words; rare words. A symbol of several words has the log10 of their part of its occurrences."""
 
     def __init__(self, head: list[tuple[bytes, int]], total: int, distinct: int, ends: int):
         self.total, self.distinct, self.ends = total, distinct, ends  # with the end
         self.number = {w: i for i, (w, _) in enumerate(head, 1)}
         counts = np.array([c for _, c in head], np.float64)
-        root = np.sqrt(counts[SINGLE:])
-        bins = max(1, CLASSES - SINGLE - 2)
-        share = np.cumsum(root) / max(root.sum(), 1e-300)
-        classes = np.r_[1 + np.arange(min(SINGLE, len(counts))), 1 + SINGLE + np.minimum((share * bins).astype(np.int64), bins - 1)].astype(np.int64)
-        self.rare = CLASSES - 1
-        mass = np.bincount(classes, weights=counts, minlength=CLASSES) if len(counts) else np.zeros(CLASSES)
+        learned, tail = counts[:LEARNED], counts[LEARNED:]
+
+        def bins(counts, n):
+            """Bins of about equal mass of roots."""
+            share = np.cumsum(np.sqrt(counts))
+            return np.minimum((share / max(share[-1], 1e-300) * n).astype(np.int64), n - 1) if len(counts) else np.zeros(0, np.int64)
+
+        several = CLASSES - SINGLE - TAIL - 2
+        of = np.r_[1 + np.arange(min(SINGLE, len(learned))), 1 + SINGLE + bins(learned[SINGLE:], several)].astype(np.int64)
+        in_tail = bins(tail, TAIL)
+        mass = np.r_[ends, learned, np.bincount(in_tail, weights=tail, minlength=TAIL) if len(tail) else np.zeros(TAIL if len(counts) > LEARNED else 0), 0.0]
         self.rare_total, self.rare_distinct = total - ends - counts.sum(), distinct - 1 - len(counts)
-        inside = np.log(counts / mass[classes]) if len(counts) else counts
-        mass[END], mass[self.rare] = ends, self.rare_total
-        self.prior = np.log((mass + 1) / (mass + 1).sum()).astype(np.float32)
-        self.words = Words(np.r_[END, classes, self.rare].astype(np.int64), np.r_[0.0, inside, 0.0])
+        mass[-1] = self.rare_total
+        n_tail = len(mass) - 2 - len(learned)
+        classes = np.r_[END, of, 1 + SINGLE + several + np.arange(n_tail), CLASSES - 1].astype(np.int64)
+        by_class = np.bincount(classes, weights=mass, minlength=CLASSES)
+        self.prior = np.log((by_class + 1) / (by_class + 1).sum()).astype(np.float32)
+        self.words = Words(classes, np.log((mass + 1e-9) / (by_class[classes] + 1e-9)))
+        # by number of the word: 0 the end, n + 1 rare
+        self.symbol = np.r_[0, 1 + np.arange(len(learned)), 1 + len(learned) + in_tail, len(mass) - 1].astype(np.uint16)
         smooth = total + distinct + 1
         self.base = np.r_[np.log10((ends + 1) / smooth), np.log10((counts + 1) / smooth), 0.0]
+        self.within = np.r_[np.zeros(1 + len(learned)), np.log10(tail / mass[1 + len(learned) + in_tail]), 0.0]
 
     def read(self, words: list[bytes]) -> np.ndarray:
-        """Symbols; n + 1 for rare words, and the end, with which they close."""
+        """Numbers of words; n + 1 for rare words, and the end, with which they close."""
         n, get = len(self.number), self.number.get
         return np.array([*[get(w, n + 1) for w in words], END], np.int64)
 
 
 def start(prior: np.ndarray, seed: int = 11, words: Words | None = None) -> list[np.ndarray]:
-    """Class table (C, 3H) of update, reset and new gate; recurrent (H, 3H); output (H, C) and its constants.
-    With words: also input of word vectors (H, 3H); word vectors (N, H) and the words' constants within their class."""
+    """Input map (H, 3H) to update, reset and new gate; recurrent (H, 3H); output (H, C) and its constants;
+    constants of the gates; vectors of the symbols (N, H) and the symbols' constants within their class."""
     rng = np.random.default_rng(seed)
     f = lambda *s, by: (rng.normal(size=s) * by).astype(np.float32)
-    p = [f(CLASSES, 3 * HIDDEN, by=0.5), f(HIDDEN, 3 * HIDDEN, by=0.25), f(HIDDEN, CLASSES, by=0.1), prior.astype(np.float32).copy()]
-    return p if words is None else [*p, f(HIDDEN, 3 * HIDDEN, by=0.5), f(len(words.of), HIDDEN, by=0.1), words.share.copy()]
+    n = CLASSES if words is None else len(words.of)
+    return [f(HIDDEN, 3 * HIDDEN, by=0.5), f(HIDDEN, 3 * HIDDEN, by=0.25), f(HIDDEN, CLASSES, by=0.1), prior.astype(np.float32).copy(), f(3 * HIDDEN, by=0.1), f(n, HIDDEN, by=0.5), np.zeros(n, np.float32) if words is None else words.share.copy()]
 
 
 def lanes(lengths: list[int], most: int) -> list[list[int]]:
@@ -134,25 +149,44 @@ class Packed:
         return out
 
 
-def forward(p, x, h, keep=None, words: Words | None = None):
-    """States (T, B, H) after the inputs x (T, B) from state h; an input END starts a new text."""
-    table_, u = p[:2]
-    states = np.empty((*x.shape, HIDDEN), np.float32)
-    gates = table_[x] if words is None else table_[words.of[x]] + p[5][x] @ p[4]
+def forward(p, x, h, keep=None):
+    """States (T, B, H) after the inputs x (T, B) from state h (B, H); an input END starts a new text.
+    Gates and states are bounded by x / (1 + |x|), which costs a fraction of tanh. Within, a text
+    is a column, so that each gate's numbers lie together."""
+    w, u, _, _, constants, vectors, _ = p
+    n = HIDDEN
+    states = np.empty((len(x), n, x.shape[1]), vectors.dtype)
+    few = len(vectors) < 2 * x.size
+    table = vectors @ w + constants if few else None
+    ut = np.ascontiguousarray(u.T)
+    h = np.ascontiguousarray(h.T)
     fresh = x == END
+    anew = fresh.any(axis=1)
     for t in range(len(x)):
-        if fresh[t].any():
-            h = np.where(fresh[t][:, None], np.float32(0), h)
-        a = h @ u
-        g = gates[t]
-        zr = np.tanh((g[:, : 2 * HIDDEN] + a[:, : 2 * HIDDEN]) * np.float32(0.5)) * np.float32(0.5) + np.float32(0.5)
-        z, r = zr[:, :HIDDEN], zr[:, HIDDEN:]
-        n = np.tanh(g[:, 2 * HIDDEN :] + r * a[:, 2 * HIDDEN :])
-        after = n + z * (h - n)
+        if anew[t]:
+            h = h * ~fresh[t]
+        a = ut @ h
+        g = np.ascontiguousarray((table.take(x[t], axis=0) if few else vectors.take(x[t], axis=0) @ w + constants).T)
+        zr = g[: 2 * n]
+        zr += a[: 2 * n]
+        size = np.abs(zr)
+        size += 1
+        zr /= size
+        zr *= 0.5
+        zr += 0.5
+        new = g[2 * n :]
+        new += zr[n:] * a[2 * n :]
+        size = np.abs(new)
+        size += 1
+        new /= size
+        after = states[t]
+        np.subtract(h, new, out=after)
+        after *= zr[:n]
+        after += new
         if keep is not None:
-            keep.append((h, zr, n, a[:, 2 * HIDDEN :]))
-        states[t] = h = after
-    return states
+            keep.append((h, zr, new, a[2 * n :]))
+        h = after
+    return np.ascontiguousarray(states.transpose(0, 2, 1))
 
 
 def predict(p, states):
@@ -189,22 +223,24 @@ def slopes(s, w, odds, by, total, weight):
 
 
 def by_row(rows: np.ndarray, values: np.ndarray):
-    """Distinct rows, ascending, and the sums of their values."""
-    order = np.argsort(rows, kind="stable")
-    rows = rows[order]
+    """Distinct rows (below 65536), ascending, and the sums of their values."""
+    order = np.argsort(rows.astype(np.uint16), kind="stable")
+    rows = rows.take(order)
     begin = np.flatnonzero(np.r_[True, rows[1:] != rows[:-1]])
-    return rows[begin], np.add.reduceat(values[order], begin)
+    return rows[begin], np.add.reduceat(values.take(order, axis=0), begin)
 
 
 def gradients(p, x, y, mask, h, words: Words | None = None, inner: list | None = None):
     """(loss per token, gradients, last state) of one window; what came before the window gets no gradient.
-    The word vectors' gradients go to `inner` as (rows, of vectors, of constants or None), as few rows have any."""
+    Those of the symbols go to `inner` as (rows, of vectors, of constants or None), as few rows have any."""
     keep: list = []
-    states = forward(p, x, h, keep, words)
+    states = forward(p, x, h, keep)
+    inner = [] if inner is None else inner
+    n = HIDDEN
     steps, width = x.shape
-    count = np.float32(max(mask.sum(), 1))
-    s, y, weight = states.reshape(-1, HIDDEN), y.ravel(), (mask.ravel() / count).astype(np.float32)
-    classes = y if words is None else words.of[y]
+    count = max(mask.sum(), 1)
+    s, y, weight = states.reshape(-1, n), y.ravel(), (mask.ravel() / count).astype(states.dtype)
+    classes = y if words is None else words.of.take(y)
     loss = 0.0
     d_states, d_out, d_bias = np.empty_like(s), np.zeros_like(p[2]), np.zeros_like(p[3])
     for i in range(0, len(s), 1024):  # what the cache holds
@@ -218,11 +254,13 @@ def gradients(p, x, y, mask, h, words: Words | None = None, inner: list | None =
     chosen, d_chosen = by_row(classes, own)
     d_out[:, chosen] -= d_chosen[:, :-1].T
     d_bias[chosen] -= d_chosen[:, -1]
-    d_states -= p[2].T[classes] * weight[:, None]
+    d_chosen = np.ascontiguousarray(p[2].T).take(classes, axis=0)
+    d_chosen *= weight[:, None]
+    d_states -= d_chosen
     if words is not None:
         at, cut = words.groups(y)
-        sorted_s, sorted_y, sorted_weight, back_s = s[at], y[at], weight[at], np.empty((len(at), HIDDEN), s.dtype)
-        chosen, d_chosen = by_row(sorted_y, own[at]) if len(at) else (at, own[:0])
+        sorted_s, sorted_y, sorted_weight, back_s = s.take(at, axis=0), y.take(at), weight.take(at), np.empty((len(at), n), s.dtype)
+        chosen, d_chosen = by_row(sorted_y, own.take(at, axis=0)) if len(at) else (at, own[:0])
         ends = np.searchsorted(chosen, words.first)
         for c in np.flatnonzero(np.diff(cut)).tolist():
             a, b, i, j = words.first[c], words.first[c + 1], cut[c], cut[c + 1]
@@ -234,44 +272,57 @@ def gradients(p, x, y, mask, h, words: Words | None = None, inner: list | None =
             d_w[rows] -= d_chosen[ends[c] : ends[c + 1], :-1]
             d_c[rows] -= d_chosen[ends[c] : ends[c + 1], -1]
             inner.append((slice(a, b), d_w, d_c))
-        d_states[at] += back_s - p[5][sorted_y] * sorted_weight[:, None]
-    d_states = d_states.reshape(steps, width, HIDDEN)
-    d_in = np.empty((steps, width, 3 * HIDDEN), np.float32)
-    d_rec = np.empty_like(d_in)
-    back = np.zeros((width, HIDDEN), np.float32)
-    ut = np.ascontiguousarray(p[1].T)
+        d_chosen = p[5].take(sorted_y, axis=0)
+        d_chosen *= sorted_weight[:, None]
+        back_s -= d_chosen
+        d_states[at] += back_s
+    d_states = np.ascontiguousarray(d_states.reshape(steps, width, n).transpose(0, 2, 1))
+    d_read = np.empty_like(states)
+    d_w, d_u, d_constants = np.zeros_like(p[0]), np.zeros_like(p[1]), np.zeros_like(p[4])
+    back = np.zeros((n, width), s.dtype)
+    fresh = x == END
+    anew = fresh.any(axis=1)
     for t in range(steps - 1, -1, -1):
-        before, zr, n, an = keep[t]
-        z, r = zr[:, :HIDDEN], zr[:, HIDDEN:]
-        dh = d_states[t] + back
-        dn = dh * (1 - z) * (1 - n * n)
-        dz = dh * (before - n) * z * (1 - z)
-        dr = dn * an * r * (1 - r)
-        d_in[t, :, :HIDDEN], d_in[t, :, HIDDEN : 2 * HIDDEN], d_in[t, :, 2 * HIDDEN :] = dz, dr, dn
-        d_rec[t, :, : 2 * HIDDEN], d_rec[t, :, 2 * HIDDEN :] = d_in[t, :, : 2 * HIDDEN], dn * r
-        back = dh * z + d_rec[t] @ ut
-        back[x[t] == END] = 0
-    befores = np.concatenate([k[0] for k in keep])
-    d_u = befores.T @ d_rec.reshape(-1, 3 * HIDDEN)
-    read, d_read = by_row(x.ravel(), d_in.reshape(-1, 3 * HIDDEN))
-    d_table = np.zeros_like(p[0])
-    if words is None:
-        d_table[read] = d_read
-        return loss, [d_table, d_u, d_out, d_bias], states[-1]
-    of, d_of = by_row(words.of[read], d_read)
-    d_table[of] = d_of
-    inner.append((read, d_read @ p[4].T, None))
-    return loss, [d_table, d_u, d_out, d_bias, p[5][read].T @ d_read], states[-1]
+        before, zr, new, an = keep[t]
+        z, r = zr[:n], zr[n:]
+        dh = d_states[t]
+        dh += back
+        slope = zr - 0.5  # of both gates: 2 (1/2 - |g - 1/2|) squared
+        np.abs(slope, out=slope)
+        np.subtract(0.5, slope, out=slope)
+        slope *= slope
+        slope *= 2
+        d = np.empty((3 * n, width), s.dtype)
+        dn = d[2 * n :]
+        np.abs(new, out=dn)
+        np.subtract(1, dn, out=dn)
+        dn *= dn
+        dn *= dh
+        dn *= 1 - z
+        back = dh * z
+        dh *= before - new
+        np.multiply(dh, slope[:n], out=d[:n])
+        np.multiply(dn, an, out=d[n : 2 * n])
+        d[n : 2 * n] *= slope[n:]
+        d_w += p[5].take(x[t], axis=0).T @ d.T
+        d_read[t] = d.T @ p[0].T
+        d_constants += d.sum(axis=1)
+        dn *= r
+        d_u += before @ d.T
+        back += p[1] @ d
+        if anew[t]:
+            back *= ~fresh[t]
+    inner.append((*by_row(x.ravel(), d_read.reshape(-1, n)), None))
+    return loss, [d_w, d_u, d_out, d_bias, d_constants], states[-1]
 
 
 def train(p, docs: list[np.ndarray], rate: float, most: int = LANES, words: Words | None = None) -> list[float]:
     """Changes p by Adam steps over the documents' windows, some hundreds or more; returns the losses.
-    Word vectors, of which a window touches some, take steps by the root of their rows' summed squares."""
+    Symbols, of which a window touches some, take steps by the root of their rows' summed squares."""
     packed = Packed(docs, max(8, min(most, sum(map(len, docs)) // (WINDOW * 400))))
-    dense = p[:5] if words is not None else p
+    dense = p[:5]
     m, v = [np.zeros_like(x) for x in dense], [np.zeros_like(x) for x in dense]
-    if words is not None:
-        squares, constant_squares = np.ones(len(words.of), np.float32), np.ones(len(words.of), np.float32)
+    squares, constant_squares = np.ones(len(p[5]), np.float32), np.ones(len(p[5]), np.float32)
     h, losses = None, []
     for k, (_, x, y, mask) in enumerate(packed.windows(WINDOW), 1):
         h = np.zeros((x.shape[1], HIDDEN), np.float32) if h is None else h[: x.shape[1]]
@@ -304,7 +355,7 @@ def log_probability(p, docs: list[np.ndarray], most: int = LANES, words: Words |
     h = None
     for t, x, y, _ in packed.windows(WINDOW):
         h = np.zeros((x.shape[1], HIDDEN), np.float32) if h is None else h[: x.shape[1]]
-        states = forward(p, x, h, words=words)
+        states = forward(p, x, h)
         h = states[-1]
         s, flat = states.reshape(-1, HIDDEN), y.ravel()
         classes = flat if words is None else words.of[flat]
@@ -320,21 +371,18 @@ def log_probability(p, docs: list[np.ndarray], most: int = LANES, words: Words |
     return packed.sums(found) / np.log(10)
 
 
-def chunks(batches, read, most: int):
-    """Lists of (row values before the text, read(words)) with about `most` tokens each."""
+def chunks(batches, most: int):
+    """Lists of (values of the row before the last column, symbols) with about `most` symbols each."""
     held, total = [], 0
     for batch in batches:
         n = batch.num_columns - 1
-        for at in range(0, batch.num_rows, 256):
-            part = batch.slice(at, 256)
-            keys = zip(*(part.column(i).to_pylist() for i in range(n)), strict=True) if n else [()] * part.num_rows
-            for key, text in zip(keys, part.column(n).to_pylist(), strict=True):
-                words = split(text)
-                held.append((key, *read(words)))
-                total += len(words) + 1
-                if total >= most:
-                    yield held
-                    held, total = [], 0
+        keys = zip(*(batch.column(i).to_pylist() for i in range(n)), strict=True) if n else [()] * batch.num_rows
+        for key, symbols in zip(keys, batch.column(n).to_pylist(), strict=True):
+            held.append((key, np.frombuffer(symbols, np.uint16)))
+            total += len(held[-1][1])
+            if total >= most:
+                yield held
+                held, total = [], 0
     if held:
         yield held
 
@@ -364,25 +412,57 @@ def count_words(docs: DataFrame, text: str = "text") -> DataFrame:
     return docs.select(text).mapInArrow(run, "word binary, c bigint").groupBy("word").agg(F.sum("c").alias("c"))
 
 
-def fit_round(docs: DataFrame, vocabulary, p: list[np.ndarray], rate: float, text: str = "text") -> list[np.ndarray]:
-    """The parameters after training from p on all rows of docs: the tasks' mean, by tokens.
-    Blocks of parameters are added up as they come, so what a task or the driver holds doesn't grow."""
+def code(docs: DataFrame, vocabulary: Vocabulary, keep: list[str], text: str = "text") -> DataFrame:
+    """Every row's text as symbols, written to the shared folder: the columns `keep` as _k0, _k1, ..., a digest of
+    the text, its tokens and known head words, their log10 shares, rare words with their counts, and the symbols.
+    Texts are split twice, to count and here; training and scoring read symbols."""
     spark = docs.sparkSession
-    sent = spark.sparkContext.broadcast((vocabulary, p))
+    sent = spark.sparkContext.broadcast(vocabulary)
+    keys = [f"_k{i}" for i in range(len(keep))]
+    named = docs.select(*[F.col(c).alias(k) for c, k in zip(keep, keys, strict=True)], F.xxhash64(text).alias("digest"), F.col(text).alias("_text"))
+    new = "n_tokens bigint, known bigint, base double, within double, rare array<binary>, times array<int>, symbols binary"
+    schema = StructType([*named.schema.fields[:-1], *StructType.fromDDL(new).fields])
 
     def run(batches):
         import pyarrow as pa
 
-        vocabulary, p = sent.value
-        for held in chunks(batches, lambda words: (vocabulary.read(words),), CHUNK):
+        v = sent.value
+        n = len(v.number)
+        to = to_arrow_schema(schema)
+        for batch in batches:
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                rows = []
+                for t in part.column(part.num_columns - 1).to_pylist():
+                    words = split(t)
+                    ids = v.read(words)
+                    rare = Counter([words[i] for i in np.flatnonzero(ids == n + 1).tolist()])
+                    known = int(((ids > END) & (ids <= n)).sum()) + (v.ends > 0)
+                    rows.append((len(ids), known, float(v.base.take(ids).sum()), float(v.within.take(ids).sum()), list(rare), list(rare.values()), v.symbol.take(ids).tobytes()))
+                columns = [part.column(i).cast(to.field(i).type) for i in range(part.num_columns - 1)]
+                columns += [pa.array(c, to.field(len(columns) + i).type) for i, c in enumerate(zip(*rows, strict=True))]
+                yield pa.RecordBatch.from_arrays(columns, schema=to)
+
+    return stored(named.mapInArrow(run, schema))
+
+
+def fit_round(coded: DataFrame, words: Words, p: list[np.ndarray], rate: float) -> list[np.ndarray]:
+    """The parameters after training from p on all rows of coded texts: the tasks' mean, by tokens.
+    Blocks of parameters are added up as they come, so what a task or the driver holds doesn't grow."""
+    spark = coded.sparkSession
+    sent = spark.sparkContext.broadcast((words, p))
+
+    def run(batches):
+        import pyarrow as pa
+
+        words, p = sent.value
+        for held in chunks(batches, CHUNK):
             own = [x.copy() for x in p]
-            train(own, [d for _, d in held], rate, words=vocabulary.words)
+            train(own, [d for _, d in held], rate, words=words)
             n = float(sum(len(d) for _, d in held))
             flat = np.concatenate([x.ravel() for x in own]).astype(np.float32)
             blocks = [flat[i : i + BLOCK].tobytes() for i in range(0, len(flat), BLOCK)]
-            for i in range(0, len(blocks), 64):
-                part = blocks[i : i + 64]
-                yield pa.RecordBatch.from_arrays([pa.array(np.arange(i, i + len(part))), pa.array(part, pa.binary()), pa.array(np.full(len(part), n))], ["block", "v", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(blocks))), pa.array(blocks, pa.binary()), pa.array(np.full(len(blocks), n))], ["block", "v", "n"])
 
     def add(batches):
         import pyarrow as pa
@@ -396,7 +476,7 @@ def fit_round(docs: DataFrame, vocabulary, p: list[np.ndarray], rate: float, tex
         means = [(v / n).astype(np.float32).tobytes() for v, n in sums.values()]
         yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array(means, pa.binary())], ["block", "v"])
 
-    blocks = docs.select(text).mapInArrow(run, "block bigint, v binary, n double")
+    blocks = coded.select("symbols").mapInArrow(run, "block bigint, v binary, n double")
     rows = blocks.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "block").mapInArrow(add, "block bigint, v binary").orderBy("block").collect()
     if not rows:
         return p
@@ -410,8 +490,8 @@ class Model:
         self.vocabulary, self.p, self.counts = vocabulary, p, counts
 
 
-def fit(train_docs: DataFrame, part: str, text: str = "text", head: int = HEAD) -> Model:
-    """part: a column with numbers, of which 0 and the others make the two rounds."""
+def vocabulary_of(train_docs: DataFrame, text: str = "text", head: int = HEAD) -> tuple[Vocabulary, DataFrame]:
+    """The vocabulary of all rows, and the table of all words' counts."""
     counts = stored(count_words(train_docs, text))
     total, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     ends = train_docs.count()
@@ -424,66 +504,58 @@ def fit(train_docs: DataFrame, part: str, text: str = "text", head: int = HEAD)
             break
         least = r.s
     top = counts.where(step >= least).collect() if least is not None else []
-    vocabulary = Vocabulary(sorted(((bytes(r.word), r.c) for r in top), key=lambda x: (-x[1], x[0])), total + ends, distinct + (ends > 0), ends)
+    return Vocabulary(sorted(((bytes(r.word), r.c) for r in top), key=lambda x: (-x[1], x[0])), total + ends, distinct + (ends > 0), ends), counts
+
+
+def trained(coded: DataFrame, part: str, vocabulary: Vocabulary) -> list[np.ndarray]:
+    """part: a column of coded with numbers, of which 0 and the others make the two rounds."""
     p = start(vocabulary.prior, words=vocabulary.words)
-    p = fit_round(train_docs.where(F.col(part) == 0), vocabulary, p, 0.02, text)
-    p = fit_round(train_docs.where(F.col(part) != 0), vocabulary, p, 0.005, text)
+    p = fit_round(coded.where(F.col(part) == 0), vocabulary.words, p, 0.02)
+    return fit_round(coded.where(F.col(part) != 0), vocabulary.words, p, 0.005)
+
+
+def fit(train_docs: DataFrame, part: str, text: str = "text", head: int = HEAD) -> Model:
+    vocabulary, counts = vocabulary_of(train_docs, text, head)
+    coded = code(train_docs, vocabulary, [part], text)
+    p = trained(coded, "_k0", vocabulary)
+    drop_stored(coded)
     return Model(vocabulary, p, counts)
 
 
 def score(docs: DataFrame, model: Model, keep: list[str], text: str = "text") -> DataFrame:
     """The columns `keep` (orderable) with n_tokens, n_known, base_score and score of every row."""
-    spark = docs.sparkSession
-    sent = spark.sparkContext.broadcast((model.vocabulary, model.p))
+    return score_coded(code(docs, model.vocabulary, keep, text), model, keep)
+
+
+def score_coded(coded: DataFrame, model: Model, keep: list[str]) -> DataFrame:
+    spark = coded.sparkSession
+    sent = spark.sparkContext.broadcast((model.vocabulary.words, model.p))
     keys = [f"_k{i}" for i in range(len(keep))]
-    named = docs.select(*[F.col(c).alias(k) for c, k in zip(keep, keys, strict=True)], F.xxhash64(text).alias("_digest"), F.col(text).alias("_text"))
-    kinds = [named.schema[k].dataType.simpleString() for k in keys]
+    named = coded.select(*keys, "digest", "n_tokens", "known", "base", "within", "symbols")
+    schema = StructType([*named.schema.fields[:-2], *StructType.fromDDL("score double").fields])
 
-    # one row for each document (word: a key that no word has) and each rare word of a document
     def run(batches):
         import pyarrow as pa
 
-        vocabulary, p = sent.value
-        n = len(vocabulary.number)
-        names = [*keys, "_digest", "word", "m", "n_tokens", "n_known", "base", "score"]
-
-        def read(words):
-            ids = vocabulary.read(words)
-            return ids, Counter(words[i] for i in np.flatnonzero(ids[:-1] == n + 1).tolist())
-
-        for held in chunks(batches, read, CHUNK):
-            logp = log_probability(p, [ids for _, ids, _ in held], words=vocabulary.words)
-            ids = np.concatenate([i for _, i, _ in held])
-            starts = np.cumsum([0, *[len(i) for _, i, _ in held[:-1]]])
-            add = lambda v: np.add.reduceat(v[ids].astype(np.float64), starts)
-            known, base, total = np.add.reduceat(((ids > END) & (ids <= n)).astype(np.int64), starts) + (vocabulary.ends > 0), add(vocabulary.base), logp
-            own = [pa.array(v, t) for v, t in zip(zip(*[k for k, *_ in held], strict=True), [*arrow_types, pa.int64()], strict=True)]
-            zero = lambda m: [pa.array(np.zeros(m, np.int64))] * 2 + [pa.array(np.zeros(m))] * 2
-            none = pa.array([b" " + str(k[-1]).encode() for k, *_ in held], pa.binary())
-            yield pa.RecordBatch.from_arrays([*own, none, pa.array(np.zeros(len(held), np.int64)), pa.array([len(i) for _, i, _ in held], pa.int64()), pa.array(known), pa.array(base), pa.array(total)], names)
-            words, times, of = [], [], np.repeat(np.arange(len(held)), [len(r) for *_, r in held])
-            for *_, rare in held:
-                words += rare.keys()
-                times += rare.values()
-            for i in range(0, len(words), 50_000):
-                doc = pa.array(of[i : i + 50_000])
-                yield pa.RecordBatch.from_arrays([*[c.take(doc) for c in own], pa.array(words[i : i + 50_000], pa.binary()), pa.array(times[i : i + 50_000], pa.int64()), *zero(len(doc))], names)
-
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    arrow_types = list(to_arrow_schema(named.select(*keys).schema).types)
-    new = ", ".join([*[f"{k} {t}" for k, t in zip(keys, kinds, strict=True)], "_digest bigint, word binary, m bigint, n_tokens bigint, n_known bigint, base double, score double"])
-    rows = named.mapInArrow(run, new)
+        words, p = sent.value
+        to = to_arrow_schema(schema)
+        for held in chunks(batches, CHUNK):
+            logp = log_probability(p, [ids for _, ids in held], words=words)
+            rows = [(*key[:-1], key[-1] + x) for (key, _), x in zip(held, logp.tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(c, to.field(i).type) for i, c in enumerate(zip(*rows, strict=True))], schema=to)
+
     v = model.vocabulary
-    met = rows.join(model.counts, "word", "left")
-    c = F.coalesce(F.col("c"), F.lit(0))
-    m = F.col("m")
+    whole = named.mapInArrow(run, schema).withColumns({"m": F.lit(0).cast("bigint"), "c": F.lit(0).cast("bigint")})
+    rare = coded.select(*keys, "digest", F.explode(F.arrays_zip("rare", "times")).alias("r"))
+    met = rare.select(*keys, "digest", F.col("r.rare").alias("word"), F.col("r.times").cast("bigint").alias("m")).join(model.counts, "word", "left")
+    met = met.select(*keys, "digest", "m", F.coalesce("c", F.lit(0)).alias("c"))
+    c, m = F.col("c"), F.col("m")
     # equal rows fall together here: their rare words are summed over all of them
-    sums = met.groupBy(*keys, "_digest").agg(
-        F.sum(F.when(m == 0, 1).otherwise(0)).alias("rows"),
+    sums = whole.unionByName(met, allowMissingColumns=True).groupBy(*keys, "digest").agg(
+        F.count("n_tokens").alias("rows"),
         F.max("n_tokens").alias("n_tokens"),
-        F.max("n_known").alias("known"),
-        F.sum(F.when(F.col("c") > 0, m).otherwise(0)).alias("rare_known"),
+        F.max("known").alias("known"),
+        F.sum(F.when(c > 0, m).otherwise(0)).alias("rare_known"),
         F.min("base").alias("base"),
         F.min("score").alias("head"),
         F.sum(m * F.log10((c + 1) / F.lit(float(v.total + v.distinct + 1)))).alias("rare_base"),
@@ -497,6 +569,10 @@ def score(docs: DataFrame, model: Model, keep: list[str], text: str = "text") ->
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     docs = docs.withColumn("part", F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7, F.lit(0)))
-    model = fit(docs.where("part <> 2"), "part")
-    scored = score(docs.withColumn("held_out", F.col("part") == 2), model, ["doc_id", "held_out"])
-    return scored.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(model.vocabulary.total).cast("long").alias("train_tokens"), "base_score", "score")
+    docs = docs.withColumn("held_out", F.col("part") == 2)
+    vocabulary, counts = vocabulary_of(docs.where("not held_out"))
+    keep = ["doc_id", "held_out", "part"]
+    coded = code(docs, vocabulary, keep)
+    model = Model(vocabulary, trained(coded.where("not _k1"), "_k2", vocabulary), counts)
+    scored = score_coded(coded, model, keep)
+    return scored.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(vocabulary.total).cast("long").alias("train_tokens"), "base_score", "score")

@@ -94,6 +94,39 @@ def test_words_of_a_class_are_told_apart():
     assert abs((10**nexts).sum() - 1) < 1e-3
 
 
+def test_words_beyond_the_learned_share_a_symbol(monkeypatch):
+    """Every head word has one symbol; those of a bin share all of its probability by their counts."""
+    monkeypatch.setattr(gru, "LEARNED", 50)
+    n = 200
+    v = vocabulary(n)
+    symbols = v.symbol[v.read([b"w%d" % i for i in range(n)] + [b"?"])]
+    assert symbols[:50].tolist() == list(range(1, 51)) and symbols[-1] == 0 and symbols[-2] == len(v.words.of) - 1
+    assert sorted(set(symbols[50:n].tolist())) == list(range(51, 51 + gru.TAIL)) and (np.diff(v.words.of) >= 0).all()
+    for s in set(symbols[50:n].tolist()):
+        of = np.flatnonzero(symbols[:n] == s)
+        share = 10 ** v.within[1 + of]
+        assert abs(share.sum() - 1) < 1e-9 and math.isclose(share[0] / share[-1], (2 * n - of[0]) / (2 * n - of[-1]))
+    p = gru.start(v.prior, words=v.words)
+    one = gru.log_probability(p, [np.array([i]) for i in range(len(v.words.of))], words=v.words)
+    assert abs((10**one).sum() - 1) < 1e-4
+
+
+def test_a_learned_softmax_beats_counts_within_classes(monkeypatch):
+    """Held-out texts whose words within a class depend on the word before: learned shares against fixed ones."""
+    rng, found = np.random.default_rng(5), {}
+    head = [(b"w%d" % i, 3000 - i) for i in range(400)]
+    docs = [np.r_[np.stack([a := rng.integers(20, 400, 30), (a + 1 - 20) % 380 + 20], axis=1).ravel() + 1, gru.END] for _ in range(6000)]
+    for learned in (400, 20):
+        monkeypatch.setattr(gru, "LEARNED", learned)
+        v = gru.Vocabulary(head, sum(c for _, c in head) + 10, 401, 10)
+        coded = [v.symbol[d].astype(np.int64) for d in docs]
+        p = gru.start(v.prior, words=v.words)
+        gru.train(p, coded[:5500], 0.02, 64, v.words)
+        held = gru.log_probability(p, coded[5500:], words=v.words).sum() + sum(v.within[d].sum() for d in docs[5500:])
+        found[learned] = held / sum(map(len, docs[5500:]))
+    assert found[400] > found[20] + 0.03
+
+
 def test_query(spark):
     sf = "/root/testdata/sf0.01"
     docs = [(r.doc_id, words(r.text)) for r in table(spark, sf, "documents").collect()]
