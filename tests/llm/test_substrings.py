@@ -41,6 +41,30 @@ def test_random(spark, chunk, monkeypatch):
     assert sorted(map(str, checked.collect())) == sorted(map(str, substrings.spans(df).collect())) and checked.count() > 10
 
 
+def test_false_sources_are_found_out(spark, monkeypatch):
+    """Minimisers and windows compare by so few bits that some have a false source; the result is the same."""
+    monkeypatch.setattr(substrings, "EDGE_BITS", (1 << 6) - 1)
+    rng = random.Random(4)
+    passages = [" ".join(rng.choices("abcdefghij", k=rng.randint(13, 20))) for _ in range(2)]
+    docs = [(i, " ".join([" ".join(rng.choices("klmnopqrst", k=9)), rng.choice(passages), " ".join(rng.choices("klmnop", k=5))])) for i in range(7)] + [(3, "another text of a known document " * 3)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    calls = []
+    exact = substrings.exact
+    monkeypatch.setattr(substrings, "exact", lambda *a: calls.append(1) or exact(*a))
+    got = sorted((tuple(r) for r in substrings.without(df, keep=["doc_id"], texts=False).collect()), key=str)
+    assert got == slow(docs) and calls and sum(g[2] for g in got) > 25
+
+
+def test_keys_of_other_types_and_clashing_names(spark):
+    text = " ".join("abcdefghijklmnopqrst")
+    rows = [("b10", text, 1, "x", 5), ("a9", "zz " + text, 2, "y", 6), (None, text, 3, "z", 7), ("c", text + " zz", 4, "w", 8)]
+    df = spark.createDataFrame(rows, "id string, body string, _doc int, kept string, n_words int").repartition(2)
+    out = substrings.without(df, key="id", text="body")
+    assert out.columns == ["id", "body", "_doc", "n_words", "n_removed", "kept", "kept_sha256"]
+    got = {r.id: (r._doc, r.n_words, r.n_removed, r.kept) for r in out.collect()}
+    assert got == {"a9": (2, 21, 0, "zz " + text), "b10": (1, 20, 20, ""), "c": (4, 21, 20, "zz"), None: (3, 20, 0, text)}
+
+
 def test_query(spark):
     sf = "/root/testdata/sf0.01"
     got = sorted(tuple(r) for r in substrings.op6(spark, sf).collect())
