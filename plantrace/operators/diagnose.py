@@ -2,19 +2,20 @@
 
 Relational parts are windows by trace; searching and walking plans happens in
 Arrow batches, once for each distinct pair or plan. A finding is (trace, family,
-detector, ord, evidence).
+detector, ord, evidence); all_findings counts equal ones.
 """
 
 from __future__ import annotations
 
 import pandas as pd
+import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from plantrace.plans.batch import PAIRS, explain_pairs
 from plantrace.plans.ir import counts, decode, preorder, refs, signature, to_df
 
-PLAN = "plan string, sig bigint, n_relations int, longest int, self_terms int, invalid int, subtrees array<bigint>"
+PLAN = "plan string, sig bigint, n_relations int, longest int, self_terms int, invalid int, subtrees array<bigint>, shape bigint, operators array<bigint>"
 
 
 def by_trace():
@@ -33,6 +34,9 @@ def plan_facts(steps: DataFrame) -> DataFrame:
     def self_term(t):
         return not isinstance(t, str) and t[0] == "=" and not isinstance(t[1], str) and t[1][0] == "+" and refs(t[1]) == refs(t[2]) and len(refs(t)) == 1
 
+    def digest(x):
+        return xxhash.xxh64_intdigest(repr(x)) - (1 << 63)
+
     def missing(n):
         given = frozenset().union(*[columns(c) for c in n.children])
         used = {"Filter": lambda: refs(("and", *n.args)), "Project": lambda: refs(("and", *[e for _, e in n.args])), "Join": lambda: refs(("and", *n.args[1])), "Aggregate": lambda: frozenset(n.args[0]) | refs(("and", *[e for *_, e in n.args[1]]))}.get(n.kind)
@@ -44,7 +48,7 @@ def plan_facts(steps: DataFrame) -> DataFrame:
             for text in f["plan"]:
                 p = decode(text)
                 all_ = [n for _, n in preorder(p)]
-                rows.append((text, signature(p), counts(p)["Relation"], max(len(repr(n.args)) for n in all_), sum(self_term(t) for n in all_ if n.kind == "Filter" for t in n.args), sum(map(missing, all_)), [signature(n) for n in all_]))
+                rows.append((text, signature(p), counts(p)["Relation"], max(len(repr(n.args)) for n in all_), sum(self_term(t) for n in all_ if n.kind == "Filter" for t in n.args), sum(map(missing, all_)), [signature(n) for n in all_], digest([(len(path), n.kind) for path, n in preorder(p)]), [digest((n.kind, n.args)) for n in all_]))
             yield pd.DataFrame(rows, columns=[c.split()[0] for c in PLAN.split(", ")])
 
     plans = steps.select(F.col("in_plan").alias("plan")).union(steps.select("out_plan")).where("plan is not null").distinct()
@@ -98,9 +102,11 @@ def unfinished(s: DataFrame) -> DataFrame:
     return finding(s.where("out_plan is null"), "workflow", "unfinished", F.col("step"))
 
 
-def lost_subtree(s: DataFrame) -> DataFrame:
-    """Relations that vanish by a step that no rule for it explains."""
-    return finding(s.where("out_n_relations < in_n_relations"), "transformation", "lost_subtree", F.col("step"))
+def lost_subtree(s: DataFrame, statuses: DataFrame) -> DataFrame:
+    """Relations that vanish by a step that no sequence of rules explains: outer joins that nobody reads,
+    false filters and joins with nothing may take them away. A search out of budget is told apart."""
+    fewer = s.where("out_n_relations < in_n_relations").join(statuses, ["in_plan", "out_plan"]).where("status <> 'FOUND'")
+    return finding(fewer, "transformation", "lost_subtree", F.when(F.col("status") == "BUDGET", F.concat_ws(" ", "step", "status")).otherwise(F.col("step")))
 
 
 def self_predicate(s: DataFrame) -> DataFrame:
@@ -112,20 +118,38 @@ def invalid(s: DataFrame) -> DataFrame:
 
 
 def near_revisit(s: DataFrame, most: int = 2) -> DataFrame:
-    """Plans that differ from the plan two changes before in few subtrees."""
-    moved = s.where("in_sig <> out_sig").withColumn("_old", F.lag("in_subtrees").over(by_trace())).withColumn("_old_sig", F.lag("in_sig").over(by_trace()))
-    d = F.size(F.array_except("out_subtrees", "_old")) + F.size(F.array_except("_old", "out_subtrees"))
-    return finding(moved.where(F.col("_old").isNotNull() & (F.col("out_sig") != F.col("_old_sig")) & (d <= most)), "workflow", "near_revisit", F.col("step"))
+    """Plans that equal an earlier plan of their trace but for one operator's arguments: in kinds and shape
+    the two are the same, and they differ in at most `most` operators. However far apart the two are, each plan
+    is compared with the first of its shape and the last before it, not with all."""
+    moved = s.where("in_sig <> out_sig")
+    seen = moved.select("trace", "ord", "step", F.col("out_shape").alias("shape"), F.col("out_sig").alias("sig"), F.col("out_operators").alias("ops"))
+    begun = moved.withColumn("_n", F.row_number().over(by_trace())).where("_n = 1").select("trace", (F.col("ord") - 1).alias("ord"), F.lit(None).cast("string").alias("step"), F.col("in_shape").alias("shape"), F.col("in_sig").alias("sig"), F.col("in_operators").alias("ops"))
+    w = Window.partitionBy("trace", "shape").orderBy("ord")
+    old = seen.unionByName(begun).withColumns({f"{k}_{c}": f(c).over(w) for c in ("sig", "ops") for k, f in (("first", F.first), ("last", F.lag))})
+    # operators as (kind, arguments) digests in preorder; equal shapes have as many
+    apart = lambda other: F.aggregate(F.zip_with("ops", other, lambda a, b: (a != b).cast("int")), F.lit(0), lambda x, y: x + y)
+    near = lambda k: F.col(f"{k}_sig").isNotNull() & (F.col(f"{k}_sig") != F.col("sig")) & (apart(f"{k}_ops") <= most)
+    return finding(old.where("step is not null").where(near("first") | near("last")), "workflow", "near_revisit", F.col("step"))
+
 
+def slow_plan(times: DataFrame, factor: float = 2.0) -> DataFrame:
+    """times (trace, ord, step, seconds): plans that take `factor` times as long as the best before them."""
+    best = F.min("seconds").over(by_trace().rowsBetween(Window.unboundedPreceding, -1))
+    return finding(times.withColumn("_best", best).where(F.col("seconds") > factor * F.col("_best")), "transformation", "slow_plan", F.col("step"))
 
-def unexplained(steps: DataFrame, seconds: float = 5) -> DataFrame:
-    """Transitions for which no rule sequence exists; those that ran out of time are told apart."""
+
+def searched(steps: DataFrame, seconds: float = float("inf"), most_expanded: int | None = 300) -> DataFrame:
+    """(in_plan, out_plan, status) of each distinct transition that changes the plan."""
     pairs = steps.where("out_plan is not null and in_plan <> out_plan").select(F.col("in_plan").alias("from_plan"), F.col("out_plan").alias("to_plan")).distinct()
     keyed = pairs.select(F.xxhash64("from_plan").alias("from_sig"), F.xxhash64("to_plan").alias("to_sig"), "from_plan", "to_plan")
     assert [f.name for f in keyed.schema] == [c.split()[0] for c in PAIRS.split(", ")]
-    found = explain_pairs(keyed, seconds=seconds, most_stored=20_000)
-    keys = found.select("from_sig", "to_sig", "status")
-    hit = steps.withColumns({"from_sig": F.xxhash64("in_plan"), "to_sig": F.xxhash64("out_plan")}).join(keys, ["from_sig", "to_sig"]).where("status <> 'FOUND'")
+    keys = explain_pairs(keyed, seconds=seconds, most_stored=None, most_expanded=most_expanded).select("from_sig", "to_sig", "status")
+    return keyed.join(keys, ["from_sig", "to_sig"]).select(F.col("from_plan").alias("in_plan"), F.col("to_plan").alias("out_plan"), "status")
+
+
+def unexplained(steps: DataFrame, statuses: DataFrame) -> DataFrame:
+    """Transitions for which no rule sequence exists; those whose search ran out of budget are told apart."""
+    hit = steps.join(statuses.where("status <> 'FOUND'"), ["in_plan", "out_plan"])
     return finding(hit, "transformation", "unexplained", F.concat_ws(" ", "step", "status"))
 
 
@@ -159,15 +183,18 @@ def locate_bad_step(spark: SparkSession, sf_dir: str, plans: list[str]) -> int |
 def classify(findings: DataFrame) -> DataFrame:
     """Findings with their symptom."""
     d = F.col("detector")
-    undecided = (d == "unexplained") & F.col("evidence").endswith(" BUDGET")  # out of time is no proof
-    symptom = F.when(undecided, "undecided").when(d.isin("invalid"), "invalid plan").when(d.isin("unexplained", "lost_subtree", "self_predicate"), "wrong rows").when(d.isin("unfinished", "growth"), "crash").when(d.isin("noop"), "redundant").otherwise("sub-optimal")
+    undecided = d.isin("unexplained", "lost_subtree") & F.col("evidence").endswith(" BUDGET")  # out of budget is no proof
+    symptom = F.when(undecided, "undecided").when(d.isin("invalid"), "invalid plan").when(d.isin("unexplained", "lost_subtree", "self_predicate"), "wrong rows").when(d.isin("unfinished", "growth"), "crash").when(d.isin("noop"), "redundant").when(d.isin("slow_plan"), "slow plan").otherwise("sub-optimal")
     return findings.withColumn("symptom", symptom)
 
 
-def all_findings(steps: DataFrame, seconds: float = 5) -> DataFrame:
+def all_findings(steps: DataFrame, seconds: float = float("inf"), most_expanded: int | None = 300, times: DataFrame | None = None) -> DataFrame:
+    """Findings of one trace, detector and evidence once, with their number n and the first ord."""
     s = with_facts(steps)
-    parts = [noop(s), loops(s), cap_hit(s), undo(s), growth(s), unfinished(s), lost_subtree(s), self_predicate(s), invalid(s), near_revisit(s), unexplained(steps, seconds)]
+    statuses = searched(steps, seconds, most_expanded)
+    parts = [noop(s), loops(s), cap_hit(s), undo(s), growth(s), unfinished(s), lost_subtree(s, statuses), self_predicate(s), invalid(s), near_revisit(s), unexplained(steps, statuses)]
     out = parts[0]
-    for p in parts[1:]:
+    for p in parts[1:] + ([slow_plan(times)] if times is not None else []):
         out = out.unionByName(p)
-    return classify(out)
+    once = out.groupBy("trace", "family", "detector", "evidence").agg(F.min("ord").alias("ord"), F.count("*").alias("n"))
+    return classify(once)

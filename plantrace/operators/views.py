@@ -5,10 +5,21 @@ from __future__ import annotations
 import html
 from collections import Counter
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from plantrace.plans.ir import Node, preorder
+from plantrace.plans import lineage
+from plantrace.plans.ir import Node, decode, preorder
+from plantrace.plans.rules import CORE
+
+#: which function serves which task: what one looks at, and how
+TASKS = [
+    ("plan", "topology", "layout"), ("plan", "hierarchy", "detail"), ("plan", "relationship", "align_layout"),
+    ("step", "topology", "overview"), ("step", "hierarchy", "visible_steps"), ("step", "relationship", "next_change"),
+    ("transformation", "topology", "links"), ("transformation", "hierarchy", "tooltip"), ("transformation", "relationship", "blame"),
+]
+SYMBOLS = {"Project": "π", "Filter": "σ", "Join": "⋈", "Aggregate": "γ", "Distinct": "δ", "Union": "∪", "Intersect": "∩", "Except": "−", "Sort": "τ", "Limit": "λ", "Empty": "∅"}
 
 
 def overview(steps: DataFrame) -> DataFrame:
@@ -79,6 +90,114 @@ def trace_argument(plans: list[Node], argument) -> list[tuple[int, int, str]]:
     return [(o, i, n.kind) for o, p in enumerate(plans) for i, (_, n) in enumerate(preorder(p)) if argument in flat(n)]
 
 
+def detail(nodes: DataFrame, expanded: DataFrame) -> DataFrame:
+    """nodes (plan_sig, node_id, kind, label) with text: the kind's symbol, and the label of those in expanded (plan_sig, node_id)."""
+    symbol = F.coalesce(F.create_map(*[F.lit(x) for kv in SYMBOLS.items() for x in kv])[F.col("kind")], F.col("kind"))
+    open_ = expanded.select("plan_sig", "node_id", F.lit(True).alias("_open")).distinct()
+    return nodes.join(open_, ["plan_sig", "node_id"], "left").withColumn("text", F.when(F.col("_open"), F.concat_ws(" ", symbol, "label")).otherwise(symbol)).drop("_open")
+
+
+def align_layout(before: DataFrame, after: DataFrame, links_: DataFrame) -> DataFrame:
+    """after (node_id, x, y) with the x of the operator before that it goes on from unchanged: links_ (from_node, to_node, changed)."""
+    kept = links_.where("not changed").groupBy(F.col("to_node").alias("node_id")).agg(F.min("from_node").alias("_from"))
+    old = before.select(F.col("node_id").alias("_from"), F.col("x").alias("_x"))
+    return after.join(kept, "node_id", "left").join(old, "_from", "left").withColumn("x", F.coalesce("_x", "x")).drop("_from", "_x")
+
+
+def steps_between(p: Node, q: Node, rules, plans) -> list[tuple[str, lineage.Links]]:
+    """(rule, links) of each step of a found sequence; one loose step, without a rule, where there is none."""
+    if rules is None:
+        return [(None, lineage.loose_links(p, q))]
+    out = []
+    for r, a, b in zip(rules, plans[:-1], plans[1:], strict=True):
+        site = next(s for rule, s, after in CORE.neighbours(a) if rule == r and after == b)
+        out.append((r, lineage.step_links(a, r, site, b)))
+    return out
+
+
+LINK = "from_sig bigint, to_sig bigint, from_node int, from_arg int, to_node int, to_arg int, changed boolean, rules array<string>, length int"
+
+
+def links(found: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Links between the two plans of every pair, composed along the rules that explain_pairs() found: operators
+    (from_arg is null) and arguments, with the rules that the argument has come through and its length."""
+
+    def run(frames):
+        for frame in frames:
+            rows = []
+            for f in frame.itertuples():
+                p, q = decode(f.from_plan), decode(f.to_plan)
+                plans = None if f.rules is None else list(map(decode, f.plans))
+                way = steps_between(p, q, None if f.rules is None else list(f.rules), plans)
+                plans = plans or [p, q]
+                ids, ends = ({path: i for i, (path, _) in enumerate(preorder(x))} for x in (p, q))
+                whole = lineage.same(p)
+                touched: dict = {a: {a: ()} for a, _ in whole.arguments}  # place at first -> place now -> rules so far
+                for (r, step), a, b in zip(way, plans[:-1], plans[1:], strict=True):
+                    whole = whole.then(step)
+                    ahead: dict = {}
+                    for x, y in step.arguments:
+                        ahead.setdefault(x, []).append((y, lineage.changed(a, b, (x, y))))
+                    touched = {o: {y: had + ((r,) if c and r else ()) for x, had in sorted(at.items()) for y, c in ahead.get(x, ())} for o, at in touched.items()}
+                nodes = {(x, y): lineage.at(p, x) for x, y in whole.nodes}
+                for (x, y), n in sorted(nodes.items()):
+                    m = lineage.at(q, y)
+                    rows.append((f.from_sig, f.to_sig, ids[x], None, ends[y], None, (n.kind, n.args) != (m.kind, m.args), None, len(repr(m.args))))
+                for o, at in sorted(touched.items()):
+                    for y, had in sorted(at.items()):
+                        rows.append((f.from_sig, f.to_sig, ids[o[0]], o[1], ends[y[0]], y[1], lineage.changed(p, q, (o, y)), list(dict.fromkeys(had)), len(repr(lineage.arguments(lineage.at(q, y[0]))[y[1]]))))
+            yield pd.DataFrame(rows, columns=[c.split()[0] for c in LINK.split(", ")]).astype({"from_arg": "Int32", "to_arg": "Int32"})
+
+    plans = pairs.select("from_sig", "to_sig", "from_plan", "to_plan").dropDuplicates(["from_sig", "to_sig"])
+    return plans.join(found.select("from_sig", "to_sig", "rules", "plans"), ["from_sig", "to_sig"]).mapInPandas(run, LINK)
+
+
+def tooltip(links_: DataFrame) -> DataFrame:
+    """(from_sig, to_sig, to_node, to_arg, rules, length): the rules that have made each argument what it is, and its length."""
+    return links_.where("to_arg is not null").groupBy("from_sig", "to_sig", "to_node", "to_arg").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("rules")))).alias("rules"), F.max("length").alias("length"))
+
+
+BLAME = "trace string, steps array<string>, touches int, first_length int, last_length int"
+
+
+def between(p: Node, q: Node) -> lineage.Links:
+    """Links of one step: of the one rule that makes it, else loose ones."""
+    for r, site, after in CORE.neighbours(p):
+        if after == q:
+            return lineage.step_links(p, r, site, after)
+    return lineage.loose_links(p, q)
+
+
+def blame(steps: DataFrame) -> DataFrame:
+    """By trace, the steps that have touched what has become the longest argument of its last plan, found by
+    following it back through all plans. A trace is one task, as its steps depend on each other."""
+
+    def run(frame):
+        frame = frame[frame.out_plan.notna() & (frame.in_plan != frame.out_plan)].sort_values("ord")
+        if not len(frame):
+            return pd.DataFrame([], columns=[c.split()[0] for c in BLAME.split(", ")])
+        plans = [decode(frame.in_plan.iloc[0]), *map(decode, frame.out_plan)]
+        size = lambda p, x: len(repr(lineage.arguments(lineage.at(p, x[0]))[x[1]]))
+        places = [((path, k)) for path, n in preorder(plans[-1]) for k in range(len(lineage.arguments(n)))]
+        here = {max(places, key=lambda x: size(plans[-1], x))} if places else set()
+        last, names, touches = max((size(plans[-1], x) for x in here), default=0), [], 0
+        for i in range(len(frame) - 1, -1, -1):
+            a, b = plans[i], plans[i + 1]
+            back = [(x, y) for x, y in between(a, b).arguments if y in here]
+            if not back or any(lineage.changed(a, b, pair) for pair in back):
+                names.append(frame.step.iloc[i])
+                touches += 1
+            if not back:
+                break
+            # of what flows together, the part that is longest
+            most = max(size(a, x) for x, _ in back)
+            here = {x for x, _ in back if size(a, x) == most}
+        first = max((size(plans[i] if back else plans[i + 1], x) for x in here), default=0)
+        return pd.DataFrame([(frame.trace.iloc[0], sorted(set(names)), touches, first, last)], columns=[c.split()[0] for c in BLAME.split(", ")])
+
+    return steps.select("trace", "ord", "step", "in_plan", "out_plan").groupBy("trace").applyInPandas(run, BLAME)
+
+
 def next_change(steps: DataFrame) -> DataFrame:
     """steps (trace, ord, effective) with the next step that changes the plan."""
     w = Window.partitionBy("trace").orderBy("ord").rowsBetween(1, Window.unboundedFollowing)

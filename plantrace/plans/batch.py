@@ -21,8 +21,8 @@ def pair_rows(spark: SparkSession, pairs: list[tuple[Node, Node]]) -> DataFrame:
     return spark.createDataFrame([(signature(p), signature(q), encode(p), encode(q)) for p, q in pairs], PAIRS)
 
 
-def explain_pairs(pairs: DataFrame, bound: str = "group_sum", seconds: float = 1800, most_stored: int | None = 2_000_000, rules: RuleSet = CORE) -> DataFrame:
-    """A search for every distinct pair. Pairs spread over tasks by a hash of both
+def explain_pairs(pairs: DataFrame, bound: str = "group_sum", seconds: float = 1800, most_stored: int | None = 2_000_000, rules: RuleSet = CORE, most_expanded: int | None = None) -> DataFrame:
+    """A search for every distinct pair; length, rules and plans are null for what is not FOUND. Pairs spread over tasks by a hash of both
     signatures, one task's pairs run one after another with bounded memory each;
     what ends with BUDGET is for explain_frontier()."""
 
@@ -30,8 +30,9 @@ def explain_pairs(pairs: DataFrame, bound: str = "group_sum", seconds: float = 1
         for frame in frames:
             rows = []
             for r in frame.itertuples():
-                f = search.explain(decode(r.from_plan), decode(r.to_plan), bound, rules, seconds, most_stored)
-                rows.append((r.from_sig, r.to_sig, bound, f.status, len(f.steps), [x for x, _ in f.steps], [encode(p) for p in f.plans], f.expanded, f.stored, int(f.seconds * 1e6)))
+                f = search.explain(decode(r.from_plan), decode(r.to_plan), bound, rules, seconds, most_stored, most_expanded)
+                way = (len(f.steps), [x for x, _ in f.steps], [encode(p) for p in f.plans]) if f.status == "FOUND" else (None, None, None)
+                rows.append((r.from_sig, r.to_sig, bound, f.status, *way, f.expanded, f.stored, int(f.seconds * 1e6)))
             yield pd.DataFrame(rows, columns=["from_sig", "to_sig", "bound", "status", "length", "rules", "plans", "n_expanded", "n_stored", "elapsed_us"])
 
     once = pairs.dropDuplicates(["from_sig", "to_sig"])

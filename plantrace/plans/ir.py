@@ -95,6 +95,9 @@ def columns(n: Node) -> tuple:
             return n.args[0] + tuple(m[0] for m in n.args[1])
         case "Empty":
             return n.args
+        case "Opaque":  # (what it is, digest of its content, columns it gives out or None for its inputs')
+            own = n.args[2] if len(n.args) > 2 else None
+            return own if own is not None else tuple(x for c in n.children for x in columns(c))
         case _:
             return columns(n.children[0])
 
@@ -108,6 +111,17 @@ def refs(e) -> frozenset:
     return frozenset().union(*map(refs, e[1:]))
 
 
+RANDOM = {"rand", "randn", "randstr", "uniform", "uuid", "shuffle", "monotonically_increasing_id", "monotonicallyincreasingid", "spark_partition_id", "sparkpartitionid", "input_file_name", "inputfilename", "pythonudf", "scalaudf"}
+
+
+@lru_cache(maxsize=1 << 16)
+def deterministic(e) -> bool:
+    """Whether an expression gives the same for the same row wherever it stands."""
+    if not isinstance(e, tuple) or e and e[0] == "lit":
+        return True
+    return not (e and isinstance(e[0], str) and e[0].split(":")[0].lower() in RANDOM) and all(map(deterministic, e))
+
+
 def replace(e, by: dict):
     """e with columns replaced by expressions."""
     if isinstance(e, str):
@@ -206,6 +220,11 @@ def expression_sql(e) -> str:
             return f"{op}({', '.join(parts)})"
 
 
+def order_sql(e, up) -> str:
+    """up: True, False, or asc_nulls_last and the like where nulls do not come as usual."""
+    return expression_sql(e) + ("" if up is True else " DESC" if up is False else " " + up.replace("_", " ").upper())
+
+
 def terms_sql(terms) -> str:
     return " AND ".join(map(expression_sql, terms)) or "TRUE"
 
@@ -238,7 +257,7 @@ def to_sql(n: Node) -> str:
             same = ", ".join(f"{b} AS {a}" for a, b in zip(left, right, strict=True))
             return f"SELECT {', '.join(left)} FROM {below[0]} AS t {word} SELECT {same} FROM {below[1]} AS u"
         case "Sort":
-            return f"SELECT * FROM {below[0]} AS t ORDER BY {', '.join(c if up else c + ' DESC' for c, up in n.args)}"
+            return f"SELECT * FROM {below[0]} AS t ORDER BY {', '.join(order_sql(c, up) for c, up in n.args)}"
         case "Limit":
             return f"SELECT * FROM {below[0]} AS t LIMIT {n.args[0]}"
         case "Empty":
@@ -271,7 +290,7 @@ def to_df(n: Node, spark, sf_dir: str):
         case "Union" | "Intersect" | "Except":
             return {"Union": below[0].union, "Intersect": below[0].intersect, "Except": below[0].subtract}[n.kind](below[1])
         case "Sort":
-            return below[0].orderBy(*[F.col(c).asc() if up else F.col(c).desc() for c, up in n.args])
+            return below[0].orderBy(*[F.expr(expression_sql(c)).asc() if up is True else F.expr(expression_sql(c)).desc() if up is False else getattr(F.expr(expression_sql(c)), up)() for c, up in n.args])
         case "Limit":
             return below[0].limit(n.args[0])
         case "Empty":

@@ -63,11 +63,16 @@ def capture_planning(spark: SparkSession) -> dict[str, list[str]]:
     return {"strategies": [s.getClass().getSimpleName() for s in seq(state.planner().strategies())], "batches": [b.name() for b in seq(state.optimizer().batches())]}
 
 
-def replay(spark: SparkSession, sql: str) -> tuple[list[Step], bool]:
-    """Every rule run of the optimizer as a step within its iteration within its
-    batch, and whether the last plan has the result of Spark's own."""
+def replay(spark: SparkSession, sql: str, phase: str = "optimization") -> tuple[list[Step], bool]:
+    """Every rule run of a phase (analysis or optimization) as a step within its iteration
+    within its batch, and whether the last plan has the result of Spark's own."""
     q = spark.sql(sql)._jdf.queryExecution()
-    plan, steps = q.withCachedData(), []
+    state = spark._jsparkSession.sessionState()
+    if phase == "analysis":
+        plan, batches, own = state.sqlParser().parsePlan(sql), state.analyzer().batches(), q.analyzed()
+    else:
+        plan, batches, own = q.withCachedData(), state.optimizer().batches(), q.optimizedPlan()
+    steps: list[Step] = []
 
     def add(parent, level, name, before):
         steps.append(Step(len(steps), parent, level, name, before, None, False))
@@ -76,7 +81,7 @@ def replay(spark: SparkSession, sql: str) -> tuple[list[Step], bool]:
     def close(i, after):
         steps[i] = steps[i]._replace(after=after, effective=not after.fastEquals(steps[i].before))
 
-    for batch in seq(spark._jsparkSession.sessionState().optimizer().batches()):
+    for batch in seq(batches):
         outer = add(None, 1, batch.name(), plan)
         for n in range(batch.strategy().maxIterations()):
             start = plan
@@ -89,7 +94,28 @@ def replay(spark: SparkSession, sql: str) -> tuple[list[Step], bool]:
             if plan.fastEquals(start):
                 break
         close(outer, plan)
-    return steps, plan.sameResult(q.optimizedPlan())
+    return steps, plan.sameResult(own)
+
+
+def replay_planning(spark: SparkSession, sql: str, adaptive: bool = False) -> tuple[list[Step], bool]:
+    """The steps from the optimized plan to the executed one: the planner, then each rule of the
+    preparation; and whether Spark's own executed plan reads the same. Without adaptive execution,
+    which else takes the later rules into the running query."""
+    conf, before = "spark.sql.adaptive.enabled", spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set(conf, str(adaptive).lower())
+    try:
+        q = spark.sql(sql)._jdf.queryExecution()
+        plan = q.sparkPlan()
+        steps = [Step(0, None, 1, "planning", q.optimizedPlan(), plan, True), Step(1, None, 1, "preparation", plan, None, False)]
+        for rule in seq(q.preparations()):
+            after = rule.apply(plan)
+            steps.append(Step(len(steps), 1, 2, rule.ruleName().rsplit(".", 1)[-1], plan, after, not after.fastEquals(plan)))
+            plan = after
+        steps[1] = steps[1]._replace(after=plan, effective=not plan.fastEquals(steps[1].before))
+        text = lambda x: re.sub(r"plan_id=\d+", "plan_id", canonical(x.toString()))
+        return steps, text(plan) == text(q.executedPlan())
+    finally:
+        spark.conf.set(conf, before)
 
 
 def shred(plan) -> list[tuple]:

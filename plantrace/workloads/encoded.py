@@ -329,10 +329,10 @@ def log_repeats(spark, d):
     return lines(spark, d).withColumn("_same", F.col("line") == F.lag("line").over(w)).where("_same").select("doc_id", "n")
 
 
-@query(f"WITH {LINES} SELECT doc_id, n::INT AS n FROM l WHERE contains(line, 'password')")
+@query(f"WITH {LINES} SELECT doc_id, n::INT AS n FROM l WHERE contains(lower(line), 'license')")
 def log_search(spark, d):
     """The baseline: keyword search in plain logs."""
-    return lines(spark, d).where(F.col("line").contains("password")).select("doc_id", "n")
+    return lines(spark, d).where(F.lower("line").contains("license")).select("doc_id", "n")
 
 
 @query("SELECT min(doc_id) AS first, count(*) AS n FROM documents GROUP BY text HAVING count(*) > 1")

@@ -6,7 +6,7 @@ one aggregation. They run as DataFrames and, independently, as SQL.
 
 from __future__ import annotations
 
-from plantrace.plans.ir import Node, aggregate, filter_, join, node, project, relation, to_df, to_sql
+from plantrace.plans.ir import Node, aggregate, filter_, join, node, project, relation, to_df
 
 lineitem = relation("lineitem", ["l_orderkey", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount"])
 orders = relation("orders", ["o_orderkey", "o_custkey", "o_orderdate"], ["o_orderkey"])
@@ -92,4 +92,51 @@ ISSUES: dict[str, Node] = {
 }
 PLANS = STAR | ISSUES
 QUERIES = {name: (lambda spark, d, p=p: to_df(p, spark, d)) for name, p in PLANS.items()}
-ORACLES = {name: to_sql(p) for name, p in PLANS.items()}
+
+# The same questions as SQL over the tables, written without the plans.
+YEARS = "year(o_orderdate)::BIGINT"
+MONEY, OFF = "l_extendedprice::DECIMAL(18,4)", "l_discount::DECIMAL(18,4)"
+GAIN = f"{MONEY} - (p_retailprice * l_quantity * 0.5)::DECIMAL(18,4)"
+SALES = "lineitem JOIN orders ON l_orderkey = o_orderkey"
+MAKER = " JOIN supplier ON l_suppkey = s_suppkey JOIN (SELECT n_nationkey AS s_nk, n_name AS s_place, r_name AS s_region FROM nation JOIN region ON n_regionkey = r_regionkey) ON s_nationkey = s_nk"
+BUYER = " JOIN customer ON o_custkey = c_custkey JOIN (SELECT n_nationkey AS c_nk, n_name AS c_place, r_name AS c_region FROM nation JOIN region ON n_regionkey = r_regionkey) ON c_nationkey = c_nk"
+ITEM = " JOIN part ON l_partkey = p_partkey"
+
+
+def flight1(where: str) -> str:
+    return f"SELECT sum({MONEY} * {OFF})::DECIMAL(18,4) AS revenue FROM {SALES} WHERE {where}"
+
+
+def flight2(where: str) -> str:
+    return f"SELECT {YEARS} AS yr, p_brand AS brand, sum({MONEY})::DECIMAL(18,4) AS revenue FROM {SALES}{ITEM}{MAKER} WHERE {where} GROUP BY ALL"
+
+
+def flight3(buyer: str, where: str) -> str:
+    return f"SELECT {buyer} AS c_place, s_place, {YEARS} AS yr, sum({MONEY})::DECIMAL(18,4) AS revenue FROM {SALES}{MAKER}{BUYER} WHERE {where} GROUP BY {buyer}, s_place, {YEARS}"
+
+
+def flight4(keys: str, where: str) -> str:
+    return f"SELECT {YEARS} AS yr, {keys}, sum({GAIN})::DECIMAL(18,4) AS profit FROM {SALES}{ITEM}{MAKER}{BUYER} WHERE {where} GROUP BY ALL"
+
+
+ORACLES = {
+    "star_1_1": flight1("year(o_orderdate) = 1996 AND l_discount BETWEEN 0.01::DOUBLE AND 0.03::DOUBLE AND l_quantity < 25"),
+    "star_1_2": flight1("year(o_orderdate) = 1997 AND month(o_orderdate) = 1 AND l_discount BETWEEN 0.04::DOUBLE AND 0.06::DOUBLE AND l_quantity BETWEEN 26 AND 35"),
+    "star_1_3": flight1("year(o_orderdate) = 1997 AND weekofyear(o_orderdate) = 6 AND l_discount BETWEEN 0.05::DOUBLE AND 0.07::DOUBLE AND l_quantity BETWEEN 26 AND 35"),
+    "star_2_1": flight2("p_type = 'PROMO' AND s_region = 'AMERICA'"),
+    "star_2_2": flight2("p_brand BETWEEN 'Brand#12' AND 'Brand#19' AND s_region = 'ASIA'"),
+    "star_2_3": flight2("p_brand = 'Brand#22' AND s_region = 'EUROPE'"),
+    "star_3_1": flight3("c_place", "c_region = 'ASIA' AND s_region = 'ASIA' AND year(o_orderdate) BETWEEN 1996 AND 1999"),
+    "star_3_2": flight3("c_mktsegment", "c_place = 'NATION_3' AND s_place = 'NATION_3' AND year(o_orderdate) BETWEEN 1996 AND 1999"),
+    "star_3_3": flight3("c_place", "c_place IN ('NATION_1', 'NATION_5') AND s_place IN ('NATION_1', 'NATION_5') AND year(o_orderdate) BETWEEN 1996 AND 1999"),
+    "star_3_4": flight3("c_place", "c_place IN ('NATION_1', 'NATION_5') AND s_place IN ('NATION_1', 'NATION_5') AND year(o_orderdate) = 1998 AND month(o_orderdate) = 12"),
+    "star_4_1": flight4("c_place AS place", "c_region = 'AMERICA' AND s_region = 'AMERICA' AND p_size <= 20"),
+    "star_4_2": flight4("s_place AS place, p_type AS category", "c_region = 'AMERICA' AND s_region = 'AMERICA' AND year(o_orderdate) IN (1998, 1999) AND p_size <= 20"),
+    "star_4_3": flight4("s_place AS place, p_brand AS brand", "c_region = 'AMERICA' AND s_place = 'NATION_6' AND year(o_orderdate) IN (1998, 1999) AND p_type = 'STANDARD'"),
+    "issue_self_anti": "SELECT DISTINCT o_custkey AS k FROM orders WHERE o_custkey + 1 NOT IN (SELECT o_custkey FROM orders)",
+    "issue_prune_loop": "SELECT o_orderkey AS ok, l_quantity FROM orders, lineitem WHERE l_orderkey = o_orderkey AND l_quantity > 45",
+    "issue_union_prune": "SELECT DISTINCT n_regionkey AS k FROM nation",
+    "issue_pred_growth": "SELECT c_custkey, count(l_orderkey) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey WHERE c_custkey IN (7, 11) OR o_custkey = 9 GROUP BY c_custkey",
+    "ok_subquery": "SELECT p_partkey, l_quantity FROM part, lineitem AS l WHERE p_partkey = l_partkey AND l_quantity < 0.5 * (SELECT avg(m.l_quantity) FROM lineitem AS m WHERE m.l_partkey = l.l_partkey)",
+    "ok_hint": "SELECT n_name, count(*) AS n FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name",
+}
