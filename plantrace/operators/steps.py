@@ -68,7 +68,8 @@ def hierarchy(marks: DataFrame, trace: str = "trace", order: str = "ord") -> Dat
 
 
 def attach_plans(steps: DataFrame, plans: DataFrame) -> DataFrame:
-    """steps (trace, at) with in_plan, the last plan (trace, at, plan) at or before them: one sort by trace, no pairs."""
+    """steps (trace, at) with in_plan, the last plan (trace, at, plan) at or before them: one sort by trace, no pairs. Steps without a trace get none."""
+    plans = plans.where("trace is not null")
     both = steps.select("*", F.lit(1).alias("_step"), F.lit(None).cast(plans.schema["plan"].dataType).alias("plan")).unionByName(plans.select("trace", "at", "plan").withColumn("_step", F.lit(0)), allowMissingColumns=True)
     w = Window.partitionBy("trace").orderBy("at", "_step").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("in_plan", F.last("plan", ignorenulls=True).over(w)).where("_step = 1").drop("_step", "plan")
