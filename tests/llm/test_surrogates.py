@@ -1,4 +1,6 @@
+import random
 import re
+import string
 
 import pytest
 from pyspark.sql import functions as F
@@ -150,3 +152,25 @@ def test_whole_secrets_are_replaced(spark):
 
 def test_empty(spark):
     assert surrogates.replace(spark.createDataFrame([], "doc_id long, text string"), "k").count() == 0
+
+
+def shuffled(spark):
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+
+def test_texts_without_collisions_do_not_travel(spark):
+    """A long text stays where it is when things of other texts take another attempt."""
+    rng = random.Random(4)
+    long = " ".join("".join(rng.choices(string.ascii_letters, k=9)) for _ in range(300_000))
+    syllables = [a + b for a in "bdfgklmnprst" for b in "aeiou"]
+    people = [f"Mr {(x + y + z).capitalize()} x" for x in syllables[:20] for y in syllables[:20] for z in syllables[:3]]
+    df = spark.createDataFrame([(None, None), (0, long), *enumerate(people, 1), (0, "")], "doc_id long, text string")
+    at, before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold"), shuffled(spark)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = surrogates.replace(df, "k").collect()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", at)
+    assert sorted(r.text or "" for r in got if r.doc_id in (None, 0)) == ["", "", long]
+    assert len({r.text for r in got if r.doc_id}) == len(people) and shuffled(spark) - before < 1_000_000
