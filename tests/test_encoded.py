@@ -1,7 +1,9 @@
 from datetime import datetime
 
+import pytest
+
 from plantrace import catalog
-from tests.oracle import same, views
+from tests.oracle import SF, same, views
 
 
 def put(spark, folder, name, rows, schema):
@@ -19,3 +21,20 @@ def test_plans_of_moved_dates_and_nulls(spark, tmp_path):
     got = catalog.QUERIES["step_asof_plan"](spark, str(tmp_path))
     assert same(got, catalog.ORACLES["step_asof_plan"], views(tmp_path)) == 7
     assert {r.event_id: r.in_plan for r in got.collect()} == {1: 1, 2: 1, 3: None, 4: None, 5: None, 6: None, 7: 6}
+
+
+@pytest.mark.parametrize("name", ["independent_kinds", "influence_max"])
+def test_influence_is_that_of_the_table(spark, name):
+    got = catalog.QUERIES[name](spark, SF)
+    assert got.inputFiles() and same(got, catalog.ORACLES[name], views()) > 0
+
+
+def test_influence_by_hand(spark, tmp_path):
+    """Customer 1: rule A changes AF by 2 and NO, rule B changes RF only."""
+    day = lambda n: datetime(1996, 1, n)
+    put(spark, tmp_path, "orders", [(1, 1, day(1), "A"), (2, 1, day(2), "A"), (3, 1, day(3), "B"), (4, None, day(1), None)], "o_orderkey long, o_custkey long, o_orderdate timestamp_ntz, o_orderpriority string")
+    lines = [(2, 1, "A", "F"), (2, 2, "A", "F"), (2, 3, "N", "O"), (3, 1, "A", "F"), (3, 2, "A", "F"), (3, 3, "N", "O"), (3, 4, "R", "F")]
+    put(spark, tmp_path, "lineitem", [(*x, 1.0, 1) for x in lines], "l_orderkey long, l_linenumber int, l_returnflag string, l_linestatus string, l_quantity double, l_partkey long")
+    rows = lambda name: {tuple(r) for r in catalog.QUERIES[name](spark, str(tmp_path)).collect()}
+    assert rows("influence_max") == {(1, "AF", 2), (1, "NO", 1), (1, "RF", 1)}
+    assert rows("independent_kinds") == {(1, "AF", "RF"), (1, "NO", "RF")}
