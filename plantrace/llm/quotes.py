@@ -63,17 +63,16 @@ def passages(lines: Column) -> Column:
 
 
 def latest_before(asked: DataFrame, have: DataFrame, keys: list[str], turn: str = "turn") -> DataFrame:
-    """Distinct (keys, turn) of `asked` with `before`: the greatest lower turn of a row of `have` with equal keys."""
+    """The rows of `asked` with `before`: the greatest lower turn of a row of `have` with equal keys."""
     block = F.floor(F.col(turn) / BLOCK)
-    rows = asked.select(*keys, turn, F.lit(0).alias("had")).distinct().unionByName(have.select(*keys, turn, F.lit(1).alias("had")).distinct()).withColumn("_block", block)
-    within = Window.partitionBy(*keys, "_block").orderBy(turn, "had").rowsBetween(Window.unboundedPreceding, -1)
-    found = rows.withColumn("_near", F.max(F.when(F.col("had") == 1, F.col(turn))).over(within)).where("had = 0")
-    ends = have.select(*keys, block.alias("_block"), turn).groupBy(*keys, "_block").agg(F.max(turn).alias("_last"))
-    # only blocks that somebody asks from; they see the blocks before them
-    blocks = found.where("_near is null").select(*keys, "_block").distinct().join(ends, [*keys, "_block"], "full")
+    rows = asked.withColumn("_had", F.lit(0)).unionByName(have.select(*keys, turn, F.lit(1).alias("_had")), allowMissingColumns=True).withColumn("_block", block)
+    within = Window.partitionBy(*keys, "_block").orderBy(turn, "_had").rowsBetween(Window.unboundedPreceding, -1)
+    found = rows.withColumn("_near", F.max(F.when(F.col("_had") == 1, F.col(turn))).over(within)).where("_had = 0")
+    # the last turn of each block, and the blocks that somebody asks from; they see the blocks before them
+    ends = have.select(*keys, block.alias("_block"), F.col(turn).alias("_last")).unionByName(asked.select(*keys, block.alias("_block")), allowMissingColumns=True).groupBy(*keys, "_block").agg(F.max("_last").alias("_last"))
     earlier = Window.partitionBy(*keys).orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
-    carried = blocks.withColumn("_far", F.max("_last").over(earlier)).where("_far is not null").select(*keys, "_block", "_far")
-    return found.join(carried, [*keys, "_block"], "left").select(*keys, turn, F.coalesce("_near", "_far").alias("before"))
+    carried = ends.withColumn("_far", F.max("_last").over(earlier)).where("_far is not null").select(*keys, "_block", "_far")
+    return found.join(carried, [*keys, "_block"], "left").select(*asked.columns, F.coalesce("_near", "_far").alias("before"))
 
 
 def link(messages: DataFrame, conversation: str = "conv_id", turn: str = "turn", text: str = "text") -> DataFrame:
@@ -86,13 +85,14 @@ def link(messages: DataFrame, conversation: str = "conv_id", turn: str = "turn",
     base = base.select(*columns, "_c", "_t", own_text(F.col("_lines")).alias("reply"), F.coalesce(passages(F.col("_lines")), F.array().cast("array<struct<level:int,text:string>>")).alias("_quotes"))
     tried = stored(attempts(base))
     turns = stored(messages.select(F.struct(F.col(conversation)).alias("_c"), F.col(turn).alias("_t")).where("_t is not null").distinct())
-    previous = latest_before(turns, turns, ["_c"], "_t")
+    # each step is stored before the next is planned: the driver keeps the tasks of one step at a time
+    linked = stored(ordered(turns))
     if tried.isEmpty():  # nobody quotes
-        linked = previous.select("*", F.lit(None).cast(turns.schema["_t"].dataType).alias("_to"), F.lit(0).cast("long").alias("n_linked"))
+        linked = linked.select("*", F.lit(None).cast(turns.schema["_t"].dataType).alias("_to"), F.lit(0).cast("long").alias("n_linked"))
     else:
-        linked = previous.join(parents(base, tried), ["_c", "_t"], "left")
-    edges = stored(linked.select("_c", "_t", F.coalesce("_to", "before").alias("parent_turn"), F.when(F.col("_to").isNotNull(), "quote").when(F.col("before").isNotNull(), "previous").alias("linked_by"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked")))
-    known = edges.join(ordered(turns), ["_c", "_t"]).join(depths(edges.select("_c", "_t", "parent_turn")), ["_c", "_t"])
+        linked = linked.join(stored(parents(base, tried)), ["_c", "_t"], "left")
+    edges = stored(linked.select("_c", "_t", F.coalesce("_to", "before").alias("parent_turn"), F.when(F.col("_to").isNotNull(), "quote").when(F.col("before").isNotNull(), "previous").alias("linked_by"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"), "reply_order"))
+    known = edges.join(depths(edges.select("_c", "_t", "parent_turn", "reply_order")), ["_c", "_t"])
     out = base.join(known, ["_c", "_t"], "left")
     return out.select(*columns, "reply", F.size("_quotes").cast("long").alias("n_quotes"), F.coalesce("n_linked", F.lit(0)).cast("long").alias("n_linked"), "parent_turn", "linked_by", "reply_depth", "reply_order")
 
@@ -110,26 +110,43 @@ def parents(base: DataFrame, tried: DataFrame) -> DataFrame:
     keys = ["_c", "hash", "norm"]
     fragments = F.array_distinct(F.filter(F.concat(F.array(plain(F.col("reply"))), F.transform(F.split("reply", r"\n\s*\n"), plain), F.transform(F.split("reply", "\n"), plain)), lambda x: x != ""))
     have = base.where("_t is not null and reply is not null").select("_c", "_t", F.explode(fragments).alias("norm")).select("_c", "_t", F.xxhash64("norm").alias("hash"), F.sha2("norm", 256).alias("norm"))
-    have = stored(have.join(tried.select(*keys).distinct(), keys, "left_semi"))  # what somebody quotes
+    have = stored(have.join(tried.select(*keys).distinct(), keys, "left_semi").distinct())  # what somebody quotes
     found = latest_before(tried, have, keys, "_t").where("before is not null")
-    best = tried.join(found, [*keys, "_t"]).groupBy("_c", "_t", "place", "level").agg(F.min(F.struct("rank", "before")).alias("b"))
-    return best.groupBy("_c", "_t").agg(F.min(F.struct("level", "place", F.col("b.before").alias("to"))).alias("p"), F.count("*").alias("n_linked")).select("_c", "_t", F.col("p.to").alias("_to"), "n_linked")
+    best = found.groupBy("_c", "_t").agg(F.min(F.struct("level", "place", "rank", F.col("before").alias("to"))).alias("p"), F.size(F.collect_set(F.struct("level", "place"))).alias("n_linked"))
+    return best.select("_c", "_t", F.col("p.to").alias("_to"), "n_linked")
 
 
 def ordered(rows: DataFrame) -> DataFrame:
-    """Distinct (_c, _t) with reply_order: blocks of turns are counted first, so no task sorts a whole conversation."""
+    """Distinct (_c, _t) with reply_order and `before`, the turn before: blocks of turns are counted first, so no task sorts a whole conversation."""
     block = F.floor(F.col("_t") / BLOCK)
     rows = rows.withColumn("_block", block)
-    before = Window.partitionBy("_c").orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
-    starts = rows.groupBy("_c", "_block").agg(F.count("*").alias("n")).select("_c", "_block", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("_start"))
-    inside = rows.withColumn("_n", F.row_number().over(Window.partitionBy("_c", "_block").orderBy("_t")) - 1)
-    return inside.join(starts, ["_c", "_block"]).select("_c", "_t", (F.col("_start") + F.col("_n")).alias("reply_order"))
+    earlier = Window.partitionBy("_c").orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
+    starts = rows.groupBy("_c", "_block").agg(F.count("*").alias("n"), F.max("_t").alias("_last")).select("_c", "_block", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("_start"), F.max("_last").over(earlier).alias("_far"))
+    within = Window.partitionBy("_c", "_block").orderBy("_t")
+    inside = rows.select("*", (F.row_number().over(within) - 1).alias("_n"), F.lag("_t").over(within).alias("_near"))
+    return inside.join(starts, ["_c", "_block"]).select("_c", "_t", F.coalesce("_near", "_far").alias("before"), (F.col("_start") + F.col("_n")).alias("reply_order"))
+
+
+def climbed(edges: DataFrame) -> DataFrame:
+    """(_c, _t, to, d): the first ancestor outside the message's block of reply_order, or null, and the number of steps to it or to the root."""
+    kind = edges.schema["_t"].dataType.simpleString()
+    blocks = edges.groupBy("_c", F.floor(F.col("reply_order") / BLOCK)).agg(F.sort_array(F.collect_list(F.struct("_t", F.col("parent_turn").alias("to")))).alias("_rows"))
+    blocks = blocks.select("_c", "_rows", F.transform("_rows", lambda x: x._t).alias("_t"))
+    placed = blocks.select("_c", "_t", F.transform("_rows", lambda x: F.struct(x.to.alias("to"), F.coalesce(F.array_position("_t", x.to), F.lit(0)).cast("int").alias("at"))).alias("_rows"))
+
+    def step(seen, x):  # parents come before their replies
+        up = F.get(seen, x["at"] - 1)
+        own = F.struct(x.to.alias("to"), F.when(x.to.isNull(), 0).otherwise(1).cast("long").alias("d"))
+        return F.concat(seen, F.array(F.when(up.isNotNull(), F.struct(up.to.alias("to"), (up.d + 1).alias("d"))).otherwise(own)))
+
+    ends = F.aggregate("_rows", F.array().cast(f"array<struct<to:{kind},d:bigint>>"), step)
+    return placed.select("_c", F.explode(F.arrays_zip("_t", ends.alias("_end"))).alias("x")).select("_c", "x._t", "x._end.to", "x._end.d")
 
 
 def depths(edges: DataFrame) -> DataFrame:
-    """(_c, _t, reply_depth): the number of ancestors, by pointer doubling; a chain of n messages takes log2(n) rounds."""
+    """(_c, _t, reply_depth): the number of ancestors, those within a block first, then by pointer doubling; a chain through n blocks takes log2(n) rounds."""
     done = F.col("to").isNull()
-    now = edges.select("_c", "_t", F.col("parent_turn").alias("to"), F.when(F.col("parent_turn").isNull(), 0).otherwise(1).cast("long").alias("d"))
+    now = climbed(edges)
     while True:
         now = stored(now)
         if now.where(~done).isEmpty():

@@ -89,3 +89,26 @@ def test_query_is_native_and_whole(spark):
     want = slow([(c, t, x) for (c, t), x in texts.items() if c < 20])
     assert {(r.conv_id, r.turn): [r.reply, r.n_quotes, r.n_linked, r.parent_turn, r.linked_by, r.reply_depth, r.reply_order] for r in rows if r.conv_id < 20} == want
     assert out.where(F.col("reply_order") != F.col("reply_depth")).count() == 0
+
+
+def test_driver_holds_few_tasks_at_once(spark, monkeypatch):
+    """No step shuffles often, as the driver keeps all tasks of a running step; rounds follow the blocks, not the turns, of a long conversation."""
+    n, shuffles = 3000, []
+    stored = quotes.stored
+
+    def seen(df, *a):
+        shuffles.append(len(re.findall(r"Exchange (?:hash|range|Single)", df._jdf.queryExecution().executedPlan().toString())))
+        return stored(df, *a)
+
+    monkeypatch.setattr(quotes, "stored", seen)
+    # turn 2500 quotes turn 10, from another block; the rest reply to the turn before
+    rows = [(1, t, f"line {t}" if t != 2500 else "> line 10\nyes") for t in range(n)]
+    broadcast = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = {r.turn: (r.parent_turn, r.reply_depth, r.reply_order) for r in quotes.link(spark.createDataFrame(rows, "conv_id long, turn long, text string")).collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", broadcast)
+    assert got == {t: (10 if t == 2500 else t - 1 if t else None, t if t < 2500 else t - 2489, t) for t in range(n)}
+    assert max(shuffles) <= 6
+    assert len(shuffles) <= 12
